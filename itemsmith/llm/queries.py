@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import secret_scan, url_filter
+from . import decontaminate, mixing, secret_scan, simhash, url_filter
 from .common import table
 
 #: Rules of the URL query (host, path, verdict), then the listed sites of the method.
@@ -28,6 +28,19 @@ def span_report(found: DataFrame, base: tuple[str, ...], every: tuple[str, ...])
     return found.select("doc_id", *map(count, base), F.sha2(digest("spans", base), 256).alias("base_sha256"), digest("spans", every).alias("spans"))
 
 
+def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.find_contained(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
+
+
+def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = simhash.near_duplicates(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
 def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     listed = [(h, p, v, 0) for h, p, v in URL_RULES] + [(h, p, "block", 1) for h, p in LISTED_SITES]
     found = url_filter.filter_urls(table(spark, sf_dir, "pages").select("page_id", "url"), spark.createDataFrame(listed, url_filter.LIST_SCHEMA))
@@ -41,6 +54,37 @@ def op10_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _VALUES = ", ".join(f"('{h}', '{p}', '{v}', 0)" for h, p, v in URL_RULES) + ", " + ", ".join(f"('{h}', '{p}', 'block', 1)" for h, p in LISTED_SITES)
 
+OP4_SQL = r"""
+with items as (select item_id, regexp_extract_all(lower(coalesce(text, '')), '[\p{L}\p{N}]+') as w from benchmark),
+docs as (select doc_id, regexp_extract_all(lower(coalesce(text, '')), '[\p{L}\p{N}]+') as w from documents),
+i as (select distinct item_id, array_to_string(w[p : p + 4], ' ') as s from (select item_id, w, unnest(range(1, greatest(len(w) - 4, 1) + 1)) as p from items where len(w) > 0)),
+d as (select distinct doc_id, array_to_string(w[p : p + 4], ' ') as s from (select doc_id, w, unnest(range(1, greatest(len(w) - 4, 1) + 1)) as p from docs where len(w) > 0)),
+n as (select item_id, count(*) as n_item from i group by item_id)
+select doc_id, item_id, n_item, count(*) as n_shared, count(*) / n_item as containment
+from d join i using (s) join n using (item_id) group by doc_id, item_id, n_item having count(*) >= 0.8 * n_item
+"""
+
+OP5_SQL = r"""
+with base as (select doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::bigint as size from documents),
+ranked as (select source, sum(size)::bigint as source_size, row_number() over (order by source nulls last) as sid from base group by source),
+s as (select *, ([5.0, 2.0, 1.0])[((sid - 1) % 3 + 1)::int]::double as weight, 2.0::double * source_size as cap, sum(source_size) over ()::double * 1.5 as budget from ranked),
+-- Sources fill up in the order of cap over weight; the first k are full for the smallest k that leaves the rest below their caps.
+o as (select *, row_number() over w as k, sum(cap) over w as full_caps, sum(weight) over () - sum(weight) over w as free_weight, lead(cap / weight) over w as next_ratio from s window w as (order by cap / weight, sid rows unbounded preceding)),
+levels as (select 0 as k, 0.0::double as full_caps, sum(weight) as free_weight, min(cap / weight) as next_ratio, max(budget) as budget from s
+  union all select k, full_caps, free_weight, next_ratio, budget from o where free_weight > 0),
+pick as (select * from levels where (budget - full_caps) / free_weight <= next_ratio order by k limit 1),
+t as (select o.source, o.sid, o.source_size, o.budget, case when o.k <= pick.k then o.cap else (pick.budget - pick.full_caps) * weight / pick.free_weight end as target from o, pick),
+r as (select b.*, t.sid, t.source_size, t.target, t.budget,
+  ('0x' || substr(md5(coalesce(doc_id::varchar, 'null') || '/0'), 1, 13))::bigint as u0, ('0x' || substr(md5(coalesce(doc_id::varchar, 'null') || '/1'), 1, 13))::bigint as u1
+  from base b join t on b.source is not distinct from t.source),
+f as (select *, case when size > 0 and target > 0 then (sum(size) over (partition by sid order by u0, doc_id rows unbounded preceding))::double / target end as f0,
+  case when size > 0 and target > 0 then (sum(size) over (partition by sid order by u1, doc_id rows unbounded preceding) + source_size)::double / target end as f1 from r),
+e as (select doc_id, f0 as f, u0 as u, size, budget, sid from f where f0 is not null union all select doc_id, f1, u1, size, budget, sid from f where f1 is not null),
+g as (select *, sum(size) over (order by f, u, doc_id rows unbounded preceding) as upto from e),
+took as (select doc_id, sid, sum(size)::bigint as taken from g where upto <= budget group by doc_id, sid)
+select f.doc_id, f.size, f.source_size::bigint as source_size, f.target, coalesce(k.taken, 0)::bigint as taken from f left join took k on f.doc_id = k.doc_id and f.sid = k.sid
+"""
+
 OP9_SQL = rf"""
 with listed(l_host, l_path, verdict, rnk) as (values {_VALUES}),
 cutted as (select row_number() over () as row_no, page_id,
@@ -57,4 +101,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op9_url_filter": OP9_SQL}
+    return {"op4_decontamination": OP4_SQL, "op5_mixing": OP5_SQL, "op9_url_filter": OP9_SQL}
