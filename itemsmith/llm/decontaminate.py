@@ -1,18 +1,19 @@
 """Benchmark decontamination: size-partitioned MinHash containment search, verified exactly.
 
 Native: DataFrame functions only. Test items are partitioned by their number of
-word shingles into powers of two. For each partition the documents are cut into
-blocks of half the partition's lower bound, so that a short item covers whole
-blocks of a document however long that is, and the Jaccard similarity of item and
-block does not shrink with the document. Each block has one MinHash for each of
-HASHES functions; a document and an item that share one are a candidate pair. An
-item whose shingles are contained to 0.8 shares none in under 4 of a million
-cases (all blocks it touches must fail on all functions). Candidates are verified by
-the exact share of the item's distinct shingles that occur in the document.
-
-Documents are dealt out by their key once, with their text; blocks, candidates
-and verification keep that dealing, so that nothing else that grows with the
-documents is shuffled.
+distinct word shingles into powers of two. For each partition the documents are
+cut into blocks of a quarter of the partition's lower bound, so that a short item
+covers whole blocks of a document however long that is. A block keeps two
+MinHashes, the least of its shingle hashes in rising and in falling order; an
+item keeps all of its hashes. A block's MinHash is one of the item's with the
+share f of the block that the item contains, and an item contained to 0.8 is
+missed only if both MinHashes of all blocks it touches fail: at most
+(0.2^3 * 0.6^2)^2, under 1 in 100,000, and never if a whole block is contained.
+Candidates are verified by the exact share of the item's distinct shingles that
+occur in the document.
+
+Blocks are made and probed where the document is read, so nothing that grows
+with the documents is shuffled; only the texts of candidates are read again.
 
 Edge cases: null and wordless texts match nothing; a text of fewer words than a
 shingle counts as one shingle of all its words; items with the same words are
@@ -28,7 +29,13 @@ from pyspark.sql import functions as F
 from .common import bounded, cut
 
 WIDTH = 5
-HASHES = 16
+#: Blocks that the smallest item of a partition covers.
+BLOCKS = 4
+
+
+def once(value, use):
+    """``use(value)`` with the value computed once; a column used inside a lambda would be computed at each step."""
+    return F.get(F.transform(F.array(value), use), F.lit(0))
 
 
 def words(text):
@@ -36,53 +43,52 @@ def words(text):
     return F.regexp_extract_all(F.lower(F.coalesce(text.cast("string"), F.lit(""))), F.lit(r"[\p{L}\p{N}]+"), F.lit(0))
 
 
+def starts(tokens, width: int):
+    return F.sequence(F.lit(1), F.greatest(F.size(tokens) - width + 1, F.lit(1)))
+
+
 def shingles(tokens, width: int = WIDTH):
     """Distinct shingles as text."""
-    starts = F.sequence(F.lit(1), F.greatest(F.size(tokens) - width + 1, F.lit(1)))
-    return F.when(F.size(tokens) == 0, F.array().cast("array<string>")).otherwise(F.array_distinct(F.transform(starts, lambda i: F.array_join(F.slice(tokens, i, width), " "))))
+    made = once(tokens, lambda t: F.array_distinct(F.transform(starts(t, width), lambda i: F.array_join(F.slice(t, i, width), " "))))
+    return F.when(F.size(tokens) == 0, F.array().cast("array<string>")).otherwise(made)
 
 
-def signatures(rows: DataFrame, ids: list[str], blocks: list[tuple[int, int | None]], hashes: int, width: int = WIDTH) -> DataFrame:
-    """(*ids, part, block, m0 ..) with one MinHash each, for every (part, block length); no length means one block for the whole row.
+def shingle_hashes(tokens, width: int = WIDTH):
+    """A 64-bit hash of each shingle, from the hashes of its words."""
+    hashed = F.transform(tokens, lambda w: F.xxhash64(w))
+    return once(hashed, lambda t: F.transform(starts(t, width), lambda i: F.xxhash64(F.slice(t, i, width))))
 
-    ``rows`` has the ids and ``tokens``, an array of word hashes. Shingles are hashed from the hashes of their words.
-    """
-    at = F.col("at")
-    placed = rows.select(*ids, "tokens", F.posexplode("tokens").alias("at", "w")).where(at <= F.greatest(F.size("tokens") - width, F.lit(0)))
-    hashed = placed.select(*ids, "at", F.xxhash64("w", *[F.get("tokens", at + i) for i in range(1, width)]).alias("h"))
-    funcs = hashed.select(*ids, "at", *[F.hash("h", F.lit(i)).alias(f"m{i}") for i in range(hashes)])
-    where = F.array(*[F.struct(F.lit(p).alias("part"), (F.lit(0) if b is None else F.floor(at / b).cast("int")).alias("block")) for p, b in blocks])
-    dealt = funcs.select(*ids, *[f"m{i}" for i in range(hashes)], F.inline(where))
-    return dealt.groupBy(*ids, "part", "block").agg(*[F.min(f"m{i}").alias(f"m{i}") for i in range(hashes)])
 
+def block_minima(rows: DataFrame, lengths: list[tuple[int, int]], hashes: str = "hashes") -> DataFrame:
+    """(other columns, part, h): both MinHashes of every block, for each (part, block length)."""
+    others = [c for c in rows.columns if c != hashes]
+    for_part = F.inline(F.array(*[F.struct(F.lit(p).alias("part"), F.lit(n).alias("len")) for p, n in lengths]))
+    places = F.explode(F.sequence(F.lit(1), F.size(hashes), F.col("len"))).alias("at")
+    block = rows.where(F.size(hashes) > 0).select(*others, hashes, for_part).select(*others, "part", "len", hashes, places)
+    held = F.slice(hashes, F.col("at"), F.col("len"))
+    return block.select(*others, "part", F.explode(F.array(F.array_min(held), F.array_max(held))).alias("h"))
 
-def find_contained(docs: DataFrame, items: DataFrame, key: str = "doc_id", item: str = "item_id", text: str = "text", least: float = 0.8, width: int = WIDTH, hashes: int = HASHES) -> DataFrame:
+
+def find_contained(docs: DataFrame, items: DataFrame, key: str = "doc_id", item: str = "item_id", text: str = "text", least: float = 0.8, width: int = WIDTH, blocks: int = BLOCKS) -> DataFrame:
     """(key, item, n_item, n_shared, containment) for each document and item with at least that containment."""
     known = items.select(items[item].alias("item"), words(items[text]).alias("tokens")).where(F.size("tokens") > 0)
     known = cut(known.withColumn("body", F.array_join("tokens", " ")))
     each = known.groupBy("body").agg(F.first("tokens").alias("tokens")).withColumn("rep", F.xxhash64("body"))
-    each = cut(each.withColumn("item_shingles", shingles(F.col("tokens"), width)).withColumn("part", F.floor(F.log2(F.size("item_shingles"))).cast("int")))
-    n_items = each.count()
+    each = each.withColumn("item_shingles", shingles(F.col("tokens"), width)).withColumn("part", F.floor(F.log2(F.size("item_shingles"))).cast("int"))
+    each = cut(each)
+    n_items, n_shingles = each.agg(F.count("*"), F.coalesce(F.sum(F.size("item_shingles")), F.lit(0))).first()
     parts = sorted(r[0] for r in each.select("part").distinct().collect())  # at most the logarithm of the longest item
+    if not parts:
+        return hits_of(docs.limit(0), items.limit(0), key, item)
+    own = each.select("part", "rep", F.explode(shingle_hashes(F.col("tokens"), width)).alias("h")).distinct()
 
     # A collision of uid only adds a candidate, which verification settles.
-    uid = F.xxhash64(docs[key], docs[text].cast("string")).alias("uid")
-    rows = docs.select(docs[key].alias("key"), docs[text].cast("string").alias("text"), uid).where("text is not null").repartition("uid")
-
-    def probe(signed: DataFrame, ids: list[str]) -> DataFrame:
-        pairs = F.array(*[F.struct(F.lit(i).alias("fn"), F.col(f"m{i}").alias("value")) for i in range(hashes)])
-        return signed.select(*ids, "part", F.inline(pairs))
-
-    hashed_words = F.transform(F.col("tokens"), lambda w: F.xxhash64(w))
-    own = each.withColumn("tokens", hashed_words)
-    of_item = probe(signatures(own, ["rep"], [(p, None) for p in parts], hashes, width), ["rep"]).join(each.select("rep", "part"), ["rep", "part"]).distinct()
-    of_item = bounded(cut(of_item), n_items * hashes, 64)
-    # The blocks of partition p hold 2^p / 2 shingles.
-    cut_up = rows.select("uid", F.transform(words(F.col("text")), lambda w: F.xxhash64(w)).alias("tokens")).where(F.size("tokens") > 0)
-    blocks = probe(signatures(cut_up, ["uid"], [(p, max(1, 2**p // 2)) for p in parts], hashes, width), ["uid"])
-    candidates = blocks.join(of_item, ["part", "fn", "value"]).select("uid", "rep").distinct()
-
-    asked = bounded(each.select("rep", "item_shingles"), n_items, 8 * 1024)
+    rows = docs.select(docs[key].alias("key"), docs[text].cast("string").alias("text"), F.xxhash64(docs[key], docs[text].cast("string")).alias("uid")).where("text is not null")
+    tokens = rows.select("uid", words(F.col("text")).alias("tokens")).where(F.size("tokens") > 0)
+    minima = block_minima(tokens.select("uid", shingle_hashes(F.col("tokens"), width).alias("hashes")), [(p, max(1, 2**p // blocks)) for p in parts])
+    candidates = cut(minima.join(bounded(own, n_shingles, 32), ["part", "h"]).select("uid", "rep").distinct())
+
+    asked = bounded(each.select("rep", "item_shingles"), n_shingles, 64)
     paired = rows.join(candidates, "uid").select("key", "text", "rep")
     checked = paired.withColumn("shingles", shingles(words(F.col("text")), width)).join(asked, "rep")
     n_item, shared = F.size("item_shingles").cast("long"), F.size(F.array_intersect("item_shingles", "shingles")).cast("long")
@@ -90,3 +96,9 @@ def find_contained(docs: DataFrame, items: DataFrame, key: str = "doc_id", item:
     hits = hits.groupBy("key", "rep", "n_item").agg(F.max("n_shared").alias("n_shared"))
     names = bounded(known.select("item", F.xxhash64("body").alias("rep")), n_items, 64)
     return hits.join(names, "rep").select(F.col("key").alias(key), F.col("item").alias(item), "n_item", "n_shared", (F.col("n_shared") / F.col("n_item")).alias("containment"))
+
+
+def hits_of(docs: DataFrame, items: DataFrame, key: str, item: str) -> DataFrame:
+    """The result's columns without rows."""
+    none = docs.select(docs[key]).withColumn(item, F.lit(None).cast(items.schema[item].dataType))
+    return none.withColumns({"n_item": F.lit(0).cast("long"), "n_shared": F.lit(0).cast("long"), "containment": F.lit(0.0)})
