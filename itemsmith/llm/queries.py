@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import additive_quant, decontaminate, mixing, secret_scan, simhash, toxicity, url_filter
+from . import additive_quant, decontaminate, html_extract, licenses, mixing, pii, secret_scan, simhash, toxicity, url_filter
 from .common import table
 
 #: Rules of the URL query (host, path, verdict), then the listed sites of the method.
@@ -28,6 +28,22 @@ def span_report(found: DataFrame, base: tuple[str, ...], every: tuple[str, ...])
     return found.select("doc_id", *map(count, base), F.sha2(digest("spans", base), 256).alias("base_sha256"), digest("spans", every).alias("spans"))
 
 
+def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return span_report(pii.find_pii(table(spark, sf_dir, "documents")), pii.BASE, pii.KINDS)
+
+
+def op2_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = html_extract.extract(table(spark, sf_dir, "pages").select("page_id", "url", "html"))
+    return found.select("page_id", "url", "text", F.length("text").cast("long").alias("n_chars"))
+
+
+def op3_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents as files: a directory for each source, and in it one for each language."""
+    part = lambda c: F.coalesce(F.col(c), F.lit("none"))
+    docs = table(spark, sf_dir, "documents").select("doc_id", F.concat_ws("/", part("source"), part("lang"), F.col("doc_id").cast("string")).alias("path"), "text")
+    return licenses.scan_licenses(docs).select("doc_id", "path", "license", "origin", "score")
+
+
 def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.find_contained(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
