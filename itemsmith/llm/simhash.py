@@ -23,10 +23,10 @@ import math
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import bounded, cut
 from .components import connected_components
 
 BITS = 64
@@ -228,3 +228,21 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", ra
     least = named.groupBy("component").agg(F.min("rep").alias("component_id"))
     classes = named.join(least, "component").select("fp", "component_id")
     return made.join(classes, "fp").select(F.col("key").alias(key), "fp", "component_id")
+
+
+def deduplicate(docs: DataFrame, key: str = "doc_id", text: str = "text", radius: int = 2) -> DataFrame:
+    """One row of each group of near duplicates, that with the smallest key. Rows without a key stay.
+
+    Rows that share a key are one document: one of them stays, the first by its text.
+    """
+    classes = near_duplicates(docs.select(key, text), key, text, radius)
+    fate = cut(classes.groupBy(key).agg(F.count("*").alias("n"), F.min(F.col(key) == F.col("component_id")).alias("stays")).where("n > 1 or not stays"))
+    odd = fate.where(F.col(key).isNotNull())
+    count = odd.count()
+    kept = docs.join(bounded(odd.select(key), count, 32), key, "left_anti")
+    again = odd.where("stays")
+    if not again.head(1):
+        return kept
+    doubled = docs.join(bounded(again.select(key), count, 32), key, "left_semi")
+    order = Window.partitionBy(key).orderBy(F.col(text).asc_nulls_last(), *[F.col(c) for c in docs.columns if c not in (key, text)])
+    return kept.unionByName(doubled.withColumn("_place", F.row_number().over(order)).where("_place = 1").drop("_place"))

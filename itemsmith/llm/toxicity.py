@@ -143,3 +143,20 @@ def score_documents(docs: DataFrame, model: Model | None, key: str = "doc_id", t
             yield pa.RecordBatch.from_arrays([batch.column("key"), pa.array(made)], ["key", "score"])
 
     return rows.mapInArrow(run, f"key {docs.schema[key].dataType.simpleString()}, score double").withColumnRenamed("key", key)
+
+
+def keep_ordinary(docs: DataFrame, model: Model | None, text: str = "text", threshold: float = 0.5) -> DataFrame:
+    """The rows whose score is below the threshold, unchanged; without a model all rows."""
+    if model is None:
+        return docs
+    place = docs.columns.index(text)
+
+    def run(batches):
+        measures = model.measures()
+        for batch in batches:
+            if len(batch):
+                x = (np.array([features(t, measures) for t in batch.column(place).to_pylist()]) - model.mean) / model.scale
+                bad = np.c_[x, np.ones(len(x))] @ model.weights >= np.log(threshold / (1 - threshold))
+                yield batch.filter(pa.array(~bad))
+
+    return docs.mapInArrow(run, docs.schema)
