@@ -89,7 +89,7 @@ def find_contained(docs: DataFrame, items: DataFrame, key: str = "doc_id", item:
     candidates = cut(minima.join(bounded(own, n_shingles, 32), ["part", "h"]).select("uid", "rep").distinct())
 
     asked = bounded(each.select("rep", "item_shingles"), n_shingles, 64)
-    paired = rows.join(candidates, "uid").select("key", "text", "rep")
+    paired = rows.join(bounded(candidates, candidates.count(), 24), "uid").select("key", "text", "rep")
     checked = paired.withColumn("shingles", shingles(words(F.col("text")), width)).join(asked, "rep")
     n_item, shared = F.size("item_shingles").cast("long"), F.size(F.array_intersect("item_shingles", "shingles")).cast("long")
     hits = checked.select("key", "rep", n_item.alias("n_item"), shared.alias("n_shared")).where(F.col("n_shared") >= F.lit(least) * F.col("n_item"))
