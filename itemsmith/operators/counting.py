@@ -21,7 +21,7 @@ def summed(frame: DataFrame, size: int) -> np.ndarray:
 
     def add(table: pa.Table) -> pa.Table:
         total = sum(np.frombuffer(c, np.int64) for c in table.column("counts").to_pylist())
-        return pa.table({"block": [table.column("block")[0].as_py()], "counts": pa.array([total.tobytes()], pa.binary())})
+        return pa.table({"block": table.column("block")[:1], "counts": pa.array([total.tobytes()], pa.binary())})
 
     out = np.zeros(size, np.int64)
     for block, counts in frame.groupBy("block").applyInArrow(add, "block int, counts binary").collect():
@@ -58,11 +58,11 @@ def pair_counts(store: BitmapStore, counter: str) -> np.ndarray:
 
 def count_candidates(spark: SparkSession, store: BitmapStore, candidates: np.ndarray, counter: str) -> np.ndarray:
     """Supports of the candidates (rows of the store's row ids, any number of columns). They are broadcast in parts of a bounded size."""
-    step, found = max(1, SHIP_BYTES // (4 * candidates.shape[1])), []
+    step, found, rows = max(1, SHIP_BYTES // (4 * candidates.shape[1])), [], store.rows
     for at in range(0, len(candidates), step):
         shipped = spark.sparkContext.broadcast(np.ascontiguousarray(candidates[at : at + step]))
         try:
-            found.append(counted(store, len(shipped.value), lambda ids, matrix, s=shipped: kernels.count_itemsets(kernels.full_matrix(ids, matrix, store.rows), s.value, kernels.counter(counter))))
+            found.append(counted(store, len(shipped.value), lambda ids, matrix, s=shipped: kernels.count_itemsets(kernels.full_matrix(ids, matrix, rows), s.value, kernels.counter(counter))))
         finally:
             shipped.unpersist()
     return np.concatenate(found) if found else np.zeros(0, np.int64)
