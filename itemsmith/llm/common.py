@@ -41,3 +41,31 @@ def bounded(df: DataFrame, rows: int, bytes_per_row: int) -> DataFrame:
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+#: Rows and characters of one piece of an Arrow batch, about.
+PIECE_ROWS, PIECE_CHARS = 256, 200_000
+
+
+def pieces(batch, place: int):
+    """(slice, texts) of a batch by the size of its text column, so that a task holds the texts of few rows at a time and sends back small batches."""
+    lengths, at = batch.column(place), 0
+    while at < len(batch):
+        part = batch.slice(at, PIECE_ROWS)
+        texts, size, end = lengths.slice(at, PIECE_ROWS).to_pylist(), 0, 0
+        while end < len(texts) and (end == 0 or size < PIECE_CHARS):
+            size, end = size + len(texts[end] or ""), end + 1
+        yield part.slice(0, end), texts[:end]
+        at += end
+
+
+#: Rows of an Arrow batch of whole texts.
+TEXT_BATCH_ROWS = 1000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Send texts to Python in batches of few rows, since both sides hold a batch whole. A runtime setting of SQL, never raised."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(name))
+    if now <= 0 or now > TEXT_BATCH_ROWS:
+        spark.conf.set(name, TEXT_BATCH_ROWS)

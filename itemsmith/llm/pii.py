@@ -23,6 +23,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from .common import pieces, small_batches
+
 BASE = ("email", "ip", "card", "phone")
 KINDS = (*BASE, *(f"near_{k}" for k in BASE))
 LABELS = len(BASE) + 1  # 0 is outside
@@ -307,7 +309,7 @@ def train(hidden: int = 8, rounds: int = 260, batch: int = 96, steps: int = 96,
     return net
 
 
-STRIDE, CONTEXT, CHUNK = 192, 32, 2048
+STRIDE, CONTEXT, CHUNK = 192, 32, 1024
 
 
 def tag_all(texts: list[np.ndarray], net: Tagger) -> list[np.ndarray]:
@@ -375,14 +377,9 @@ def find_pii(docs: DataFrame, key: str = "doc_id", text: str = "text", net: Tagg
 
     def run(batches):
         for batch in batches:
-            texts, at = batch.column("text").to_pylist(), 0
-            while at < len(texts):  # some rows at a time, by their size
-                size, end = 0, at
-                while end < len(texts) and (end == at or size < 400_000):
-                    size, end = size + len(texts[end] or ""), end + 1
-                made = [[{"kind": k, "start": s, "end": e} for k, s, e in x] for x in find_spans(texts[at:end], net)]
-                yield pa.RecordBatch.from_arrays([batch.column("key").slice(at, end - at), pa.array(made, SPANS)], ["key", "spans"])
-                at = end
+            for part, texts in pieces(batch, 1):  # some rows at a time, by their size
+                made = [[{"kind": k, "start": s, "end": e} for k, s, e in x] for x in find_spans(texts, net)]
+                yield pa.RecordBatch.from_arrays([part.column("key"), pa.array(made, SPANS)], ["key", "spans"])
 
     out = rows.mapInArrow(run, f"key {docs.schema[key].dataType.simpleString()}, spans array<struct<kind:string,start:bigint,end:bigint>>")
     return out.withColumnRenamed("key", key)
@@ -391,19 +388,15 @@ def find_pii(docs: DataFrame, key: str = "doc_id", text: str = "text", net: Tagg
 def redact(docs: DataFrame, key: str = "doc_id", text: str = "text", net: Tagger | None = None) -> DataFrame:
     """The rows with each span of ``text`` replaced by its kind in brackets; overlapping spans become one."""
     net = net or train()
+    small_batches(docs.sparkSession)
     place, kind = docs.columns.index(text), docs.schema
 
     def run(batches):
         for batch in batches:
-            texts, at, made = batch.column(place).to_pylist(), 0, []
-            while at < len(texts):
-                size, end = 0, at
-                while end < len(texts) and (end == at or size < 400_000):
-                    size, end = size + len(texts[end] or ""), end + 1
-                made += [masked(t, s) for t, s in zip(texts[at:end], find_spans(texts[at:end], net), strict=True)]
-                at = end
-            columns = [pa.array(made, batch.column(i).type) if i == place else batch.column(i) for i in range(batch.num_columns)]
-            yield pa.RecordBatch.from_arrays(columns, names=batch.schema.names)
+            for part, texts in pieces(batch, place):
+                made = [masked(t, s) for t, s in zip(texts, find_spans(texts, net), strict=True)]
+                columns = [pa.array(made, part.column(i).type) if i == place else part.column(i) for i in range(part.num_columns)]
+                yield pa.RecordBatch.from_arrays(columns, names=part.schema.names)
 
     return docs.mapInArrow(run, kind)
 

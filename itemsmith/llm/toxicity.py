@@ -28,6 +28,8 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import pieces, small_batches
+
 #: Labelled documents of each class that a model may be fitted on; a documented bound.
 PER_CLASS = 1600
 WORDS = 4
@@ -149,14 +151,15 @@ def keep_ordinary(docs: DataFrame, model: Model | None, text: str = "text", thre
     """The rows whose score is below the threshold, unchanged; without a model all rows."""
     if model is None:
         return docs
+    small_batches(docs.sparkSession)
     place = docs.columns.index(text)
 
     def run(batches):
         measures = model.measures()
         for batch in batches:
-            if len(batch):
-                x = (np.array([features(t, measures) for t in batch.column(place).to_pylist()]) - model.mean) / model.scale
+            for part, texts in pieces(batch, place):
+                x = (np.array([features(t, measures) for t in texts]) - model.mean) / model.scale
                 bad = np.c_[x, np.ones(len(x))] @ model.weights >= np.log(threshold / (1 - threshold))
-                yield batch.filter(pa.array(~bad))
+                yield part.filter(pa.array(~bad))
 
     return docs.mapInArrow(run, docs.schema)
