@@ -201,13 +201,15 @@ def near_links(prints: DataFrame, radius: int = 2, bucket: int = BUCKET, part_co
     masks = plan_masks(prints, n, together, radius, part_counts)
     found = spark.createDataFrame([], "a bigint, b bigint")
     rows = prints.select("fp", F.explode(F.array(*[F.lit(signed(x)) for x in masks])).alias("mask"))
+    # With no more open bits than the radius a bucket has 2^radius members at most.
+    fits = (F.col("size") <= bucket) | (F.bit_count("mask") >= BITS - radius)
     while True:
         rows = rows.select("fp", "mask", F.col("fp").bitwiseAND(F.col("mask")).alias("value"))
         sizes = cut(rows.groupBy("mask", "value").agg(F.count("*").alias("size")).where("size > 1"))
-        fit = rows.join(sizes.where(F.col("size") <= bucket), ["mask", "value"]).select("mask", "value", "fp")
+        fit = rows.join(sizes.where(fits), ["mask", "value"]).select("mask", "value", "fp")
         fit = fit.repartition("mask", "value").sortWithinPartitions("mask", "value", "fp")
         found = cut(found.unionByName(fit.mapInArrow(lambda it: forest(it, radius), "a bigint, b bigint")).distinct())
-        large = [r[0] for r in sizes.where(F.col("size") > bucket).select("mask").distinct().collect()]  # masks, not rows
+        large = [r[0] for r in sizes.where(~fits).select("mask").distinct().collect()]  # masks, not rows
         if not large:
             return found
         child = []
@@ -215,7 +217,7 @@ def near_links(prints: DataFrame, radius: int = 2, bucket: int = BUCKET, part_co
             open_bits = [b for b in range(BITS) if not x >> b & 1]
             child += [(x, signed((x % (1 << BITS)) | mask_of(g))) for g in group_bits(together, n, open_bits, radius + 1)]
         children = F.broadcast(spark.createDataFrame(child, "mask bigint, child bigint"))
-        rows = rows.join(sizes.where(F.col("size") > bucket), ["mask", "value"]).join(children, "mask").select("fp", F.col("child").alias("mask"))
+        rows = rows.join(sizes.where(~fits), ["mask", "value"]).join(children, "mask").select("fp", F.col("child").alias("mask"))
 
 
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", radius: int = 2, width: int = 3, seed: int = 42) -> DataFrame:
