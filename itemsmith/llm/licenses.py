@@ -150,24 +150,25 @@ def directory(path):
 def scan_licenses(files: DataFrame, path: str = "path", text: str = "text", templates: dict[str, list[str]] | None = None) -> DataFrame:
     """The other columns of ``files`` with license, origin (own, file, inherited or null) and score."""
     index = Index(templates)
-    others = [c for c in files.columns if c not in (text, "license", "origin", "score", "is_file")]
+    others = [c for c in files.columns if c not in (text, "license", "origin", "score")]
     rows = files.select(*[files[c] for c in others], files[text].cast("string").alias("_license_body"))
 
     def run(batches):
         for batch in batches:
             made = [judge(t, index) for t in batch.column(len(others)).to_pylist()]
             columns = [pa.array([m[0] for m in made], pa.string()), pa.array([m[1] for m in made], pa.float64()), pa.array([m[2] for m in made], pa.bool_())]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *columns], names=[*others, "own", "own_score", "is_file"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *columns], names=[*others, "_license_own", "_license_score", "_license_file"])
 
-    schema = StructType(rows.schema.fields[:-1]).add("own", StringType()).add("own_score", DoubleType()).add("is_file", BooleanType())
+    schema = StructType(rows.schema.fields[:-1]).add("_license_own", StringType()).add("_license_score", DoubleType()).add("_license_file", BooleanType())
     judged = cut(rows.mapInArrow(run, schema).withColumn("_license_dir", directory(F.col(path))))
+    own, own_dir = F.col("_license_own"), F.col("_license_dir")
     # The licence of a directory is that of its best licence file, the first by name among equals.
-    of_dir = judged.where("is_file and `_license_dir` is not null").groupBy(F.col("_license_dir").alias("holder")).agg(F.min_by("own", F.struct(-F.col("own_score"), "own")).alias("given"))
-    asking = judged.where("own is null and `_license_dir` is not null").select(F.col("_license_dir").alias("asked")).distinct()
+    of_dir = judged.where(F.col("_license_file") & own_dir.isNotNull()).groupBy(own_dir.alias("holder")).agg(F.min_by(own, F.struct(-F.col("_license_score"), own)).alias("_license_given"))
+    asking = judged.where(own.isNull() & own_dir.isNotNull()).select(own_dir.alias("asked")).distinct()
     parts = F.split("asked", "/")
-    ancestors = asking.select("asked", F.explode(F.transform(F.sequence(F.lit(1), F.size(parts)), lambda n: F.struct(n.alias("depth"), F.array_join(F.slice(parts, 1, n), "/").alias("holder")))).alias("a")).select("asked", "a.*")
-    inherited = ancestors.join(of_dir, "holder").groupBy("asked").agg(F.max_by("given", "depth").alias("given"))
-    joined = judged.join(inherited, judged["_license_dir"] == inherited["asked"], "left")
-    given = F.when(F.col("own").isNull(), F.col("given"))
-    origin = F.when(F.col("own").isNotNull(), F.when(F.col("is_file"), "file").otherwise("own")).when(given.isNotNull(), "inherited")
-    return joined.select(*others, F.coalesce("own", given).alias("license"), origin.alias("origin"), F.col("own_score").alias("score"))
+    ancestors = asking.select("asked", F.inline(F.transform(F.sequence(F.lit(1), F.size(parts)), lambda n: F.struct(n.alias("depth"), F.array_join(F.slice(parts, 1, n), "/").alias("holder")))))
+    inherited = ancestors.join(of_dir, "holder").groupBy(F.col("asked").alias("_license_dir")).agg(F.max_by("_license_given", "depth").alias("_license_given"))
+    joined = judged.join(inherited, "_license_dir", "left")
+    given = F.when(own.isNull(), F.col("_license_given"))
+    origin = F.when(own.isNotNull(), F.when(F.col("_license_file"), "file").otherwise("own")).when(given.isNotNull(), "inherited")
+    return joined.select(*others, F.coalesce(own, given).alias("license"), origin.alias("origin"), F.col("_license_score").alias("score"))
