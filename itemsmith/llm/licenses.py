@@ -53,8 +53,10 @@ PLAIN = frozenset("a and any are by copy except file found free in into is may n
 WORD = re.compile(r"[^\W_]+(?:\.[0-9]+)*")
 COMMENT = re.compile(r"^\s*(?:#+|//+|/\*+|\*+/?|;+|--|<!--|%+|\"\"\")\s?")
 SENTENCE = re.compile(r"(?<=[.;!?])\s+")
-#: Least cosine of a unit, and of a whole file that counts as a licence file.
-UNIT, FILE = 0.6, 0.6
+#: Names of licence files.
+FILE_NAME = re.compile(r"(?:^|/)(?:un)?(?:licen[sc]e|copying|copyright|notice)[^/]*$", re.I)
+#: Least cosine of a unit, and of a whole file that counts as a licence file: with such a name, and with another.
+UNIT, FILE, NAMELESS = 0.6, 0.6, 0.95
 
 
 def terms(text: str) -> Counter:
@@ -131,8 +133,9 @@ def units(text: str, telling: re.Pattern) -> list[str]:
     return found
 
 
-def judge(text: str | None, index: Index, least: float = UNIT, whole: float = FILE) -> tuple[str | None, float, bool]:
+def judge(text: str | None, index: Index, path: str | None = None, least: float = UNIT) -> tuple[str | None, float, bool]:
     """(licence, cosine, is a licence file) of a text."""
+    whole = FILE if path and FILE_NAME.search(path) else NAMELESS
     if not text or not index.telling.search(text):
         return None, 0.0, False
     score, name = max(((s, n) for s, n in (index.best(terms(u)) for u in units(text, index.telling))), key=lambda x: (round(x[0], 12), [-ord(c) for c in x[1]]), default=(0.0, ""))
@@ -151,11 +154,12 @@ def scan_licenses(files: DataFrame, path: str = "path", text: str = "text", temp
     """The other columns of ``files`` with license, origin (own, file, inherited or null) and score."""
     index = Index(templates)
     others = [c for c in files.columns if c not in (text, "license", "origin", "score")]
+    place = others.index(path)
     rows = files.select(*[files[c] for c in others], files[text].cast("string").alias("_license_body"))
 
     def run(batches):
         for batch in batches:
-            made = [judge(t, index) for t in batch.column(len(others)).to_pylist()]
+            made = [judge(t, index, p) for t, p in zip(batch.column(len(others)).to_pylist(), batch.column(place).to_pylist(), strict=True)]
             columns = [pa.array([m[0] for m in made], pa.string()), pa.array([m[1] for m in made], pa.float64()), pa.array([m[2] for m in made], pa.bool_())]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *columns], names=[*others, "_license_own", "_license_score", "_license_file"])
 
