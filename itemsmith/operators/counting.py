@@ -12,6 +12,8 @@ from .layout import STORE, BitmapStore, packed, store_batch, unpack
 
 #: Candidates whose counts travel as one value.
 COUNT_BLOCK = 1 << 16
+#: Pairs that are counted at once: 128 MB of counts.
+PAIR_BLOCK = 1 << 24
 #: Candidates that are shipped at once, by the bytes of their items.
 SHIP_BYTES = 256 << 20
 
@@ -50,10 +52,11 @@ def counted(store: BitmapStore, size: int, of_segment) -> np.ndarray:
     return summed(store.frame.mapInArrow(run, "block int, counts binary"), size)
 
 
-def pair_counts(store: BitmapStore, counter: str) -> np.ndarray:
-    """Supports of all pairs of the store's rows, in the order of ``kernels.pair_ids``."""
+def pair_counts(store: BitmapStore, counter: str, start: int, stop: int) -> np.ndarray:
+    """Supports of the pairs of the store's rows whose first is in a range, in the order of ``kernels.pair_ids``."""
     rows = store.rows
-    return counted(store, rows * (rows - 1) // 2, lambda ids, matrix: kernels.count_pairs(kernels.full_matrix(ids, matrix, rows), kernels.counter(counter)))
+    size = sum(rows - 1 - i for i in range(start, min(stop, rows - 1)))
+    return counted(store, size, lambda ids, matrix: kernels.count_pairs(kernels.full_matrix(ids, matrix, rows), kernels.counter(counter), start, stop))
 
 
 def count_candidates(spark: SparkSession, store: BitmapStore, candidates: np.ndarray, counter: str) -> np.ndarray:

@@ -54,18 +54,27 @@ def count_itemsets(matrix: np.ndarray, items: np.ndarray, ones) -> np.ndarray:
     return out
 
 
-def count_pairs(matrix: np.ndarray, ones) -> np.ndarray:
-    """Supports of all pairs i < j in order, without a list of candidates."""
+def count_pairs(matrix: np.ndarray, ones, start: int = 0, stop: int | None = None) -> np.ndarray:
+    """Supports of all pairs i < j with start <= i < stop, in order, without a list of candidates."""
     m = len(matrix)
-    out, at = np.empty(m * (m - 1) // 2, np.int64), 0
-    for i in range(m - 1):
-        out[at : at + m - 1 - i] = ones(matrix[i + 1 :] & matrix[i])
-        at += m - 1 - i
-    return out
+    stop = m if stop is None else stop
+    parts = [ones(matrix[i + 1 :] & matrix[i]) for i in range(start, min(stop, m - 1))]
+    return np.concatenate(parts) if parts else np.zeros(0, np.int64)
+
+
+def pair_ranges(m: int, most: int):
+    """Ranges of i whose pairs number at most ``most``, or one i."""
+    start = 0
+    while start < m - 1:
+        stop, pairs = start + 1, m - 1 - start
+        while stop < m - 1 and pairs + m - 1 - stop <= most:
+            pairs, stop = pairs + m - 1 - stop, stop + 1
+        yield start, stop
+        start = stop
 
 
-def pair_ids(at: np.ndarray, m: int) -> np.ndarray:
+def pair_ids(at: np.ndarray, m: int, start: int = 0) -> np.ndarray:
     """(i, j) of positions in the order of ``count_pairs``."""
-    starts = np.concatenate([[0], np.cumsum(np.arange(m - 1, 0, -1))])
+    starts = np.concatenate([[0], np.cumsum(np.arange(m - 1 - start, 0, -1))])
     i = np.searchsorted(starts, at, "right") - 1
-    return np.stack([i, at - starts[i] + i + 1], axis=1).astype(np.int32)
+    return np.stack([i + start, at - starts[i] + i + start + 1], axis=1).astype(np.int32)

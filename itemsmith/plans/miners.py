@@ -41,6 +41,10 @@ class Prepared:
     def m(self) -> int:
         return len(self.names)
 
+    def release(self) -> None:
+        for held in (self.dictionary, self.pairs, self.lists):
+            held.unpersist()
+
 
 def prepare(db: DataFrame, min_support=None, min_count: int | None = None, n_transactions: int | None = None) -> Prepared:
     n = n_transactions or layout.transactions(db)
@@ -54,16 +58,40 @@ def prepare(db: DataFrame, min_support=None, min_count: int | None = None, n_tra
     return Prepared(dictionary, [r["item"] for r in rows], np.array([r["support"] for r in rows], np.int64), pairs, lists, n, count, Stats(n, len(rows), total, int(pair_rows)))
 
 
-def frequent_pairs(ready: Prepared, store: layout.BitmapStore, strategy: str, counter: str) -> tuple[np.ndarray, np.ndarray]:
+def vertical_pairs(ready: Prepared, store: layout.BitmapStore, counter: str):
+    """(pairs, supports) of the frequent ones, range by range, so that counts of a bounded size are held at once."""
+    for start, stop in kernels.pair_ranges(ready.m, counting.PAIR_BLOCK):
+        counts = counting.pair_counts(store, counter, start, stop)
+        at = np.flatnonzero(counts >= ready.count)
+        yield kernels.pair_ids(at, ready.m, start), counts[at]
+
+
+def frequent_pairs(ready: Prepared, store: layout.BitmapStore | None, strategy: str, counter: str) -> tuple[np.ndarray, np.ndarray]:
     """(pairs in order, supports). Vertically all pairs are counted in the segments; horizontally the transactions make their own."""
     if (pair_strategy(ready.stats) if strategy == "auto" else strategy) == "vertical":
-        counts = counting.pair_counts(store, counter)
-        at = np.flatnonzero(counts >= ready.count)
-        return kernels.pair_ids(at, ready.m), counts[at]
+        found = [(np.empty((0, 2), np.int32), np.empty(0, np.int64)), *vertical_pairs(ready, store, counter)]
+        return np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found])
     rows = counting.pair_supports(ready.lists, ready.count).orderBy("left", "right").toPandas()
     return rows[["left", "right"]].to_numpy(np.int32).reshape(-1, 2), rows["support"].to_numpy(np.int64)
 
 
+def pair_level(ready: Prepared, store: layout.BitmapStore, strategy: str, counter: str) -> DataFrame:
+    """The same as a table (items, support), which does not pass the driver as a whole."""
+    if (pair_strategy(ready.stats) if strategy == "auto" else strategy) == "vertical":
+        return united(ready.lists.sparkSession, vertical_pairs(ready, store, counter))
+    return counting.pair_supports(ready.lists, ready.count).select(F.array("left", "right").alias("items"), "support")
+
+
+def united(spark: SparkSession, parts) -> DataFrame:
+    """One table of (itemsets, supports) arrays that come one after the other; each is written before the next comes."""
+    frame = None
+    for items, supports in parts:
+        if len(items):
+            part = cut(from_items(spark, items, supports))
+            frame = part if frame is None else frame.unionByName(part)
+    return frame if frame is not None else spark.createDataFrame([], "items array<int>, support bigint")
+
+
 def check_size(candidates: int, most: int | None) -> None:
     if most is not None and candidates > most:
         raise ValueError(f"{candidates} candidates are more than max_candidates={most}; raise it, the threshold, or set max_k")
@@ -79,6 +107,7 @@ def mine_prefix_tree(
     ``sql_bitmap`` for Spark's bitmap functions, ``scan`` for the path walk over horizontal lists, ``join`` for the relational scan.
     """
     spark, times, sent = db.sparkSession, Timings(), {"broadcast_bytes": 0, "rows_collected": 0}
+    own = ready is None
     with times.spent("conversion"):
         ready = ready or prepare(db, min_support, min_count, n_transactions)
         kernel = counter in kernels.COUNTERS
@@ -135,6 +164,8 @@ def mine_prefix_tree(
             k += 1
     for held in {id(x): x for x in (store, base) if x is not None}.values():
         held.release()
+    if own:
+        ready.release()
     return MiningResult(from_arrays(spark, levels, ready.names), counters, times, ready.n, ready.count, sent)
 
 
@@ -212,6 +243,7 @@ def mine_bitmap_itemsets(
 ) -> MiningResult:
     """Itemsets as bitmaps in tables: joined on the prefix bitmap, pruned by a semi-join, counted part by part."""
     spark, times, sent = db.sparkSession, Timings(), {"broadcast_bytes": 0, "rows_collected": 0}
+    own = ready is None
     with times.spent("conversion"):
         ready = ready or prepare(db, min_support, min_count, n_transactions)
         store = layout.build_bitmap(ready.pairs, ready.m, ready.n, segment_bits, encoding).persist()
@@ -225,7 +257,7 @@ def mine_bitmap_itemsets(
             if k == 2:
                 joined = size = ready.m * (ready.m - 1) // 2
                 with times.spent("counting"):
-                    items, supports = frequent_pairs(ready, store, pair_strategy, counter)
+                    kept = cut(pair_level(ready, store, pair_strategy, counter))
             else:
                 with times.spent("candidate"):
                     rows = C.join_bitmaps(level) if join == "bitmap" else C.join_sorted_run(level) if join == "sorted_run" else C.join_equi(level)
@@ -234,29 +266,33 @@ def mine_bitmap_itemsets(
                     if prune == "semi_join":
                         rows = cut(C.prune_semi_join(rows, level))
                     elif prune == "binary_search":
-                        rows = cut(C.prune_binary_search(rows, items, ready.m))
+                        known = np.array([r[0] for r in level.select("items").collect()], np.int32)  # this variant holds the level in each task
+                        rows = cut(C.prune_binary_search(rows, known[np.lexsort(known.T[::-1])], ready.m))
                     size = rows.count()
                 check_size(size, max_candidates)
                 if not size:
                     counters.append(LevelCount(k, joined, 0, 0))
                     break
-                kept = [(np.empty((0, k), np.int32), np.empty(0, np.int64))]
-                for table in shipments(rows, k):  # candidates leave for the bit rows in arrays of a bounded size
-                    sent["broadcast_bytes"] += table.nbytes
-                    with times.spent("counting"):
+
+                def survivors(rows=rows, k=k):
+                    for table in shipments(rows, k):  # candidates leave for the bit rows in arrays of a bounded size
+                        sent["broadcast_bytes"] += table.nbytes
                         counts = counting.count_candidates(spark, store, table, counter)
-                    kept.append((table[counts >= ready.count], counts[counts >= ready.count]))
-                items, supports = (np.concatenate(x) for x in zip(*kept, strict=True))
-            counters.append(LevelCount(k, joined, size, len(items)))
-            frequent = len(items)
+                        yield table[counts >= ready.count], counts[counts >= ready.count]
+
+                with times.spent("counting"):
+                    kept = united(spark, survivors())
+            with times.spent("transfer"):
+                level = cut(kept.withColumn("bits", C.item_bits(F.col("items"), ready.m)).withColumn("row_id", F.monotonically_increasing_id()))
+                frequent = level.count()
+            counters.append(LevelCount(k, joined, size, frequent))
             if not frequent:
                 break
-            with times.spent("transfer"):
-                rows = from_items(spark, items, supports)
-                level = cut(rows.withColumn("bits", C.item_bits(F.col("items"), ready.m)).withColumn("row_id", F.monotonically_increasing_id()))
             found = found.unionByName(level.select("items", "support"))
             k += 1
     store.release()
+    if own:
+        ready.release()
     frame = named(found, ready.dictionary, ready.names)
     return MiningResult(frame if counters else spark.createDataFrame([], RESULT), counters, times, ready.n, ready.count, sent)
 
