@@ -34,11 +34,12 @@ from .common import pieces, small_batches
 PER_CLASS = 1600
 WORDS = 4
 LEVEL = 12
-TOXIC_BYTES, ORDINARY_BYTES = 2048, 4096
+TOXIC_BYTES, ORDINARY_BYTES = 2048, 2048
 SEGMENT, DMER = 16, 6
-#: A toxic word occurs in this share of the toxic documents, and RARER times less often in ordinary ones.
-RECURS, RARER = 0.03, 20
+#: A toxic word is spread over LEAST toxic documents and over this share of them; RARER times fewer ordinary ones have it.
+LEAST, RECURS, RARER = 4, 0.02, 20
 STEPS = (3, 4, 5, 7)
+FOLDS = 4
 ANCHOR = bytes([*range(1, 9), *range(14, 32)]) + b" "
 
 
@@ -86,20 +87,36 @@ def features(text: str | None, measures: tuple) -> np.ndarray:
     return np.array([*np.log1p(np.maximum([top[0], top[:3].sum(), d.mean(), *[(d >= s).sum() for s in STEPS], *shares], 0)), 10 * d.mean(), 10 * shares[1]])
 
 
+def spread(texts: list[list[bytes]]) -> Counter:
+    """For each word the lesser of its documents and of the different words that it follows. Copies of a passage, or a list in one document, add little to it."""
+    after = Counter(w for _, w in {pair for words in texts for pair in zip([b"", *words], words, strict=False)})
+    documents = Counter(w for words in texts for w in set(words))
+    return Counter({w: min(n, documents[w]) for w, n in after.items()})
+
+
+def dictionaries(bad: list[list[bytes]], good: list[list[bytes]]) -> Model:
+    common, ordinary = spread(bad), Counter(w for words in good for w in set(words))
+    least = max(LEAST, round(RECURS * len(bad)))
+    telling = {w for w, n in common.items() if n >= least and ordinary[w] * RARER * len(bad) <= n * len(good)}
+    pure = [b" " + b" ".join(w for w in words if w in telling) + b" " for words in bad]
+    return Model(trained([p for p in pure if len(p) > 8] or [b" "], TOXIC_BYTES), trained([b" ".join(w) for w in good], ORDINARY_BYTES))
+
+
 def fit(texts: list[str], toxic: list[int], prior: float) -> Model | None:
-    """Dictionaries from every other document of a class, the calibration from the rest."""
+    """Dictionaries from all documents; the calibration from the distances of each fold under dictionaries of the others."""
     bad, good = ([t for t, y in zip(texts, toxic, strict=True) if bool(y) == k] for k in (True, False))
     if min(len(bad), len(good)) < 4:
         return None
-    seen_bad, seen_good = ([tokens(t) for t in x[::2]] for x in (bad, good))
-    common, ordinary = (Counter(w for words in x for w in set(words)) for x in (seen_bad, seen_good))
-    least = max(3, round(RECURS * len(seen_bad)))
-    telling = {w for w, n in common.items() if n >= least and ordinary[w] * RARER * len(seen_bad) <= n * len(seen_good)}
-    pure = [b" " + b" ".join(w for w in words if w in telling) + b" " for words in seen_bad]
-    model = Model(trained([p for p in pure if len(p) > 8] or [b" "], TOXIC_BYTES), trained([b" ".join(w) for w in seen_good], ORDINARY_BYTES))
-    measures = model.measures()
-    x = np.array([features(t, measures) for t in bad[1::2] + good[1::2]])
-    y = np.repeat([1.0, 0.0], [len(bad[1::2]), len(good[1::2])])
+    words_bad, words_good = ([tokens(t) for t in x] for x in (bad, good))
+    x, y = [], []
+    for fold in range(FOLDS):
+        rest = lambda held, fold=fold: [w for i, w in enumerate(held) if i % FOLDS != fold]
+        measures = dictionaries(rest(words_bad), rest(words_good)).measures()
+        for label, own in ((1.0, bad[fold::FOLDS]), (0.0, good[fold::FOLDS])):
+            x += [features(t, measures) for t in own]
+            y += [label] * len(own)
+    x, y = np.array(x), np.array(y)
+    model = dictionaries(words_bad, words_good)
     model.mean, model.scale = x.mean(0), x.std(0) + 1e-9
     weigh = np.where(y == 1, prior / y.mean(), (1 - prior) / (1 - y.mean()))  # as if the classes were sampled as often as they occur
     model.weights = logistic(np.c_[(x - model.mean) / model.scale, np.ones(len(x))], y, weigh)
