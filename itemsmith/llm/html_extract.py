@@ -178,6 +178,8 @@ def labelled_page(rng) -> str:
         if kind == "nav" or kind in ("header", "aside", "footer") and rng.random() < 0.4:
             inner = "".join(f"<li><a href='/{word()}'>{words(1, 4)}</a></li>" for _ in range(rng.integers(2, 8)))
             inner = inner if tag in ("ul", "ol") else f"<ul>{inner}</ul>"
+        elif kind == "header" and rng.random() < 0.6:
+            inner = f"<h1>{words(1, 4)}" + (f"</h1><p>{line(2, 9)}</p>" if rng.random() < 0.5 else "</h1>")
         elif kind == "form":
             inner = f"<label>{words(1, 4)}</label><input type=text><p>{line(3, 12)}</p><button>{words(1, 3)}</button>"
         elif kind == "comments":
@@ -192,7 +194,9 @@ def labelled_page(rng) -> str:
         mark, out = "\ue000", []
         if rng.random() < 0.8:
             out.append(f"<h1>{mark}{words(2, 9)}</h1>")
-        for _ in range(rng.integers(1, 12)):
+        for _ in range(rng.integers(1, rng.choice([3, 12]))):
+            if rng.random() < 0.15:
+                out.append(side(rng.choice(["ad", "form", "aside", "notice", "nav"])))
             r = rng.random()
             if r < 0.62:
                 out.append(f"<p>{line(3, 90, mark)}</p>")
@@ -210,6 +214,8 @@ def labelled_page(rng) -> str:
                 out.append("<table>" + "".join(f"<tr><td>{mark}{word()}</td><td>{mark}{words(1, 5)}</td></tr>" for _ in range(2)) + "</table>")
             elif r < 0.93:
                 out.append(f"<figure><img src=x><figcaption>{line(3, 12, mark)}</figcaption></figure>")
+            elif r < 0.955:
+                out.append(f"<section><h2>{mark}{words(1, 6)}</h2>" + "".join(f"<p>{line(2, 40, mark)}</p>" for _ in range(rng.integers(1, 4))) + "</section>")
             else:
                 out.append(side(rng.choice(["ad", "form", "aside", "notice", "nav"])))
         if rng.random() < 0.15:
@@ -220,13 +226,14 @@ def labelled_page(rng) -> str:
     main = "".join(f"<{t} {a}>" for t, a in wrap) + body() + "".join(f"</{t}>" for t, _ in reversed(wrap))
     before = [side(k) for k in ("notice", "header", "nav", "ad", "form", "aside") if rng.random() < 0.45]
     after = [side(k) for k in ("comments", "aside", "ad", "form", "nav", "notice") if rng.random() < 0.4]
+    rng.shuffle(after)
     rng.shuffle(before)
     foot = [side("footer")] if rng.random() < 0.85 else []
     return f"<html><head><title>{words(1, 6)}</title></head><body>{''.join(before)}{main}{''.join(after + foot)}</body></html>"
 
 
 @lru_cache(2)
-def train(pages: int = 500, rounds: int = 6, seed: int = 5) -> tuple[np.ndarray, np.ndarray]:
+def train(pages: int = 700, rounds: int = 10, seed: int = 5) -> tuple[np.ndarray, np.ndarray]:
     """(weights (WIDTH, 2), transitions (2, 2)) by AdaGrad on the CRF's log likelihood; the same for the same arguments."""
     rng = np.random.default_rng(seed)
     data = []
