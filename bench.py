@@ -16,7 +16,7 @@ from itemsmith.sources.transactions import DATABASES
 RUNS = [
     ("customer_part_names", "0.10", ("tree", "tree_table16", "bitmap", "growth")),
     ("customer_part_names", "0.20", ("tree", "tree_host", "scan", "trie")),
-    ("order_profile", "0.01", ("tree", "bitmap", "scan", "trie", "growth", "growth_grouped")),
+    ("order_profile", "0.01", ("tree", "bitmap", "scan", "scan_serial", "trie", "growth", "growth_grouped")),
     ("order_brands", "0.001", ("tree", "tree_host", "bitmap", "scan", "growth")),
     ("order_parts", "0.0001", ("tree", "bitmap", "growth")),
     ("customer_parts", "0.003", ("tree", "growth")),
@@ -30,6 +30,7 @@ MINERS = {
     "tree_host": lambda db, s, **o: miners.mine_prefix_tree(db, s, counter="codegen", **o),
     "bitmap": miners.mine_bitmap_itemsets,
     "scan": baselines.mine_horizontal_scan,
+    "scan_serial": lambda db, s, **o: baselines.mine_horizontal_scan(db, s, partitions=1, **o),
     "trie": baselines.mine_transaction_trie,
     "growth": baselines.mine_pattern_growth,
     "growth_grouped": lambda db, s, **o: baselines.mine_pattern_growth(db, s, impl="grouped", **o),
