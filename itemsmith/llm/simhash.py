@@ -237,7 +237,11 @@ def deduplicate(docs: DataFrame, key: str = "doc_id", text: str = "text", radius
 
     Rows that share a key are one document: one of them stays, the first by its text.
     """
-    classes = near_duplicates(docs.select(key, text), key, text, radius)
+    return keep_first(docs, near_duplicates(docs.select(key, text), key, text, radius), key, text)
+
+
+def keep_first(docs: DataFrame, classes: DataFrame, key: str, text: str) -> DataFrame:
+    """The rows of ``docs`` whose key is the component_id of their class, and of those that share a key the first by text."""
     fate = cut(classes.groupBy(key).agg(F.count("*").alias("n"), F.min(F.col(key) == F.col("component_id")).alias("stays")).where("n > 1 or not stays"))
     odd = fate.where(F.col(key).isNotNull())
     count = odd.count()
