@@ -7,6 +7,12 @@ those of the templates; terms of no template weigh as the rarest. Units without
 telling term are skipped, which is exact: telling terms are chosen so that the
 rest of any template is too short a vector to reach the threshold.
 
+Full licences and wrapped headers are far longer than a template, so their cosine
+is low. They are known by forms instead: the words of a title, grant or header,
+found in the words of the whole text whatever its line ends and comment marks. A
+form decides for a file with a licence's name, where the first form in the text
+counts, and for any other text whose units give no licence. Its score is 1.
+
 A file that is a licence as a whole sets the licence of its directory. A file
 without a licence of its own inherits that of its nearest ancestor directory, by
 joins of distinct directories on their ancestors' paths.
@@ -59,6 +65,47 @@ FILE_NAME = re.compile(r"(?:^|/)(?:un)?(?:licen[sc]e|copying|copyright|notice)[^
 UNIT, FILE, NAMELESS = 0.6, 0.6, 0.95
 
 
+#: Titles, grants and headers as words in order, {v} being a version; the name takes the version where it has a place for it.
+FORMS = [
+    ("AGPL-{v}", r"gnu affero general public license (?:as published by the free software foundation )?(?:(?:either|and only) )?version {v}"),
+    ("LGPL-{v}", r"gnu (?:lesser|library) general public license (?:as published by the free software foundation )?(?:(?:either|and only) )?version {v}"),
+    ("GPL-{v}", r"gnu general public license (?:as published by the free software foundation )?(?:(?:either|and only) )?version {v}"),
+    ("AGPL-{v}", r"terms of version {v} of the gnu affero general public license"),
+    ("LGPL-{v}", r"terms of version {v} of the gnu (?:lesser|library) general public license"),
+    ("GPL-{v}", r"terms of version {v} of the gnu general public license"),
+    ("GFDL-{v}", r"gnu free documentation license version {v}"),
+    ("MPL-{v}", r"mozilla public license (?:v|version) ?{v}"),
+    ("Apache-{v}", r"apache license version {v}"),
+    ("CC0-1.0", r"cc0 1\.0 universal"),
+    ("CC-BY-{v}", r"(?:creative commons )?attribution {v} international"),
+    ("CC-BY-SA-{v}", r"(?:creative commons )?attribution sharealike {v} international"),
+    ("CC-BY-NC-{v}", r"(?:creative commons )?attribution noncommercial {v} international"),
+    ("MIT", r"permission is hereby granted free of charge to any person obtaining a copy"),
+    ("ISC", r"permission to use copy modify and(?: or)? distribute this software for any purpose with or without fee is hereby granted"),
+    ("BSD", r"redistribution and use in source and binary forms with or without modification are permitted"),
+    ("Unlicense", r"free and unencumbered software released into the public domain"),
+]
+FORM = re.compile(r"\b(?:" + "|".join(f"(?P<f{k}>{p.replace('{v}', rf'(?P<v{k}>[0-9](?:[.][0-9])?)')})" for k, (_, p) in enumerate(FORMS)) + r")\b")
+#: A text without any of these words has no form.
+FORM_WORDS = ("license", "permission", "redistribution", "unencumbered", "attribution", "cc0")
+
+
+def form(text: str) -> str | None:
+    """The licence of the first title, grant or header in the text."""
+    lower = text.lower()
+    if not any(w in lower for w in FORM_WORDS):
+        return None
+    words = " ".join(WORD.findall(lower))
+    m = FORM.search(words)
+    if not m:
+        return None
+    k = next(k for k in range(len(FORMS)) if m[f"f{k}"])
+    if FORMS[k][0] == "BSD":
+        return "BSD-3-Clause" if re.search(r"\b(?:neither the names? of|names? of .{1,80} may not be used to endorse)\b", words[m.end() :]) else "BSD-2-Clause"
+    version = m.groupdict().get(f"v{k}") or ""
+    return FORMS[k][0].replace("{v}", version if "." in version else version + ".0")
+
+
 def terms(text: str) -> Counter:
     return Counter(WORD.findall(text.lower()))
 
@@ -135,8 +182,21 @@ def units(text: str, telling: re.Pattern) -> list[str]:
 
 def judge(text: str | None, index: Index, path: str | None = None, least: float = UNIT) -> tuple[str | None, float, bool]:
     """(licence, cosine, is a licence file) of a text."""
-    whole = FILE if path and FILE_NAME.search(path) else NAMELESS
-    if not text or not index.telling.search(text):
+    named = bool(path and FILE_NAME.search(path))
+    if not text:
+        return None, 0.0, False
+    known = form(text) if named else None
+    if known:
+        return known, 1.0, True
+    found = by_cosine(text, index, FILE if named else NAMELESS, least)
+    if found[0] is None and (known := form(text)):
+        return known, 1.0, False
+    return found
+
+
+def by_cosine(text: str, index: Index, whole: float, least: float) -> tuple[str | None, float, bool]:
+    """As ``judge``, by the templates alone."""
+    if not index.telling.search(text):
         return None, 0.0, False
     score, name = max(((s, n) for s, n in (index.best(terms(u)) for u in units(text, index.telling))), key=lambda x: (round(x[0], 12), [-ord(c) for c in x[1]]), default=(0.0, ""))
     all_score, all_name = index.best(terms(text))
