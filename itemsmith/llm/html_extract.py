@@ -8,7 +8,8 @@ and other elements without readable text are never blocks. Runs as an Arrow map,
 one page at a time: no shuffle.
 
 Edge cases: null and empty pages give an empty text; broken markup is read as far
-as it goes, with unclosed elements left open; repeated rows are independent.
+as it goes, with unclosed elements left open, but a head ends at the first tag
+or text that cannot stand in it; repeated rows are independent.
 """
 
 from __future__ import annotations
@@ -34,6 +35,8 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 BLOCK = frozenset(
     "html body address article aside blockquote button caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr label legend li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split()
 )
+#: What may stand in a head; any other tag ends one that is still open.
+IN_HEAD = frozenset("html head title meta link base basefont bgsound script style noscript noframes template".split())
 CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 ENDS_P = BLOCK - {"button", "label", "html", "body", "caption", "legend", "summary", "td", "th", "tr", "tbody", "thead", "tfoot"}
 
@@ -64,6 +67,8 @@ def blocks(page: str | None) -> list[dict]:
     while m := TOKEN.match(page, at):
         at = m.end()
         if (text := m["text"] or m["cdata"]) is not None:
+            if stack and stack[-1][0] == "head" and text.strip():
+                pop(len(stack) - 1)
             if not silent:
                 text = html.unescape(text)
                 parts.append(text)
@@ -79,6 +84,8 @@ def blocks(page: str | None) -> list[dict]:
                     flush()
                 pop(to)
             continue
+        if tag not in IN_HEAD and (head := next((i for i, s in enumerate(stack) if s[0] == "head"), None)) is not None and not any(s[0] in ("template", "noscript") for s in stack[head:]):
+            pop(head)
         if tag == "br":
             parts.append(" ")
         if tag in VOID:
