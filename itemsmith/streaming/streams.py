@@ -78,15 +78,15 @@ def stream_mine(stream: DataFrame, checkpoint: str, min_support=None, min_count:
 
 
 def heavy_users(events: DataFrame, k: int = 3, late: str = "1 hour") -> DataFrame:
-    """(user_id, event_type, events): running top types of each user. State is bounded by the number of types kept, 10 * k."""
-    schema, most = "user_id bigint, event_type string, events bigint", 10 * k
+    """(user_id, event_type, events): running top types of each user. State holds the counts of all types of a user."""
+    schema = "user_id bigint, event_type string, events bigint"
 
     def step(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         counts = dict(zip(*state.get, strict=True)) if state.exists else {}
         for frame in frames:
             for name, n in frame["event_type"].value_counts().items():
                 counts[name] = counts.get(name, 0) + int(n)
-        kept = sorted(counts.items(), key=lambda x: (-x[1], x[0]))[:most]
+        kept = sorted(counts.items(), key=lambda x: (-x[1], x[0]))
         state.update(([x[0] for x in kept], [x[1] for x in kept]))
         top = kept[:k]
         yield pd.DataFrame({"user_id": [key[0]] * len(top), "event_type": [x[0] for x in top], "events": np.array([x[1] for x in top], np.int64)})
