@@ -42,7 +42,7 @@ def test_long_runs_are_quick():
 
 def test_lexing_follows_names_and_sums():
     text = 'base = "Zx9-kk2LmQ"\ndb_password = base + "8812pp"\nuser_name = "Zx9-kk2LmQ"\nclient = {"authToken": "q8Wz77-Lm2Xp"}\nTOKEN_URL = "https-abc-123"\n'
-    values = {(n, v) for n, v, _ in secret_scan.pairs(text)}
+    values = {(n, v.whole()) for n, v in secret_scan.pairs(text)}
     assert ("db_password", "Zx9-kk2LmQ8812pp") in values and ("authToken", "q8Wz77-Lm2Xp") in values
     found = [text[s:e] for _, s, e in secret_scan.lexed_spans(text)]
     assert found == ["Zx9-kk2LmQ", "8812pp", "q8Wz77-Lm2Xp"]
