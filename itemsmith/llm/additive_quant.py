@@ -2,47 +2,71 @@
 
 A vector is coded as a sum of full-dimensional codewords, one of each codebook.
 Codebooks start as residual k-means and are refined together by least squares on
-a bounded, documented sample. Every vector is encoded by beam search and stores
-its codes with the norm of its reconstruction. A query makes one lookup table of
-inner products; stored norm minus twice the looked-up sums ranks the candidates.
-The best ``rerank`` of each query meet the original vectors, and the exact
-distance in double precision ranks them.
-
-Queries are taken in blocks of a fixed size against all coded rows, so what is
-sent to the tasks does not grow. Each task keeps its best rows for each query.
-
-Edge cases: null, zero and not finite vectors and null ids take no part; with
-fewer candidates all are returned; ties go to the smaller id; rows with a
-repeated id count once for each; an empty table gives an empty result.
+a bounded, documented sample. Every vector is encoded by beam search; the index
+keeps its codes, the norm of its reconstruction and the vector itself. A query
+makes lookup tables of inner products; stored norm minus twice the looked-up sums
+chooses ``rerank`` rows of each part of the index, and their exact distances in
+double precision, on the original vectors, decide.
+
+Queries are taken in blocks of a fixed size against all rows, so neither the
+driver nor a task holds more than one block. A task sends its ``k`` best rows for
+each query, not its shortlist.
+
+Edge cases: null and zero vectors, those with null or not finite components, null
+ids and vectors of another length than the commonest take no part; with fewer
+candidates all are returned; ties go to the smaller id. Rows are told apart by
+themselves, not by their ids: rows that repeat an id are candidates each, also of
+each other, and queries each. Vectors far longer than usual are coded shortened,
+and if one is a query all rows are compared with it exactly. Other columns,
+whatever their names, are not read; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
-from functools import reduce
-
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, shared_folder
 
 #: Rows that codebooks may be fitted on; a documented bound.
 SAMPLE = 8192
 BOOKS, WORDS, BEAM = 32, 16, 8
 QUERY_BLOCK = 2048
+#: Rows that a task codes or scores at once.
+PART = 8192
+#: Vectors of more than this many times the sample's median length are coded shortened.
+LONG = 1000.0
 
 
 def usable(vectors: DataFrame, key: str, vector: str) -> DataFrame:
+    """(id, v) in double precision of the rows that take part."""
     v = F.col("v")
-    rows = vectors.select(vectors[key].cast("long").alias("id"), vectors[vector].cast("array<float>").alias("v")).where(F.col("id").isNotNull() & v.isNotNull())
+    rows = vectors.select(vectors[key].cast("long").alias("id"), vectors[vector].cast("array<double>").alias("v")).where(F.col("id").isNotNull() & v.isNotNull())
     finite = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
     return rows.where(finite & F.exists(v, lambda x: x != 0))
 
 
 def matrix(column: pa.Array, dim: int) -> np.ndarray:
-    flat = column.flatten().to_numpy(zero_copy_only=False)
-    return flat.reshape(-1, dim)
+    return column.flatten().to_numpy(zero_copy_only=False).reshape(-1, dim)
+
+
+def lengths(x: np.ndarray) -> np.ndarray:
+    """Euclidean lengths of the rows, also where squares leave the range of doubles."""
+    with np.errstate(over="ignore", under="ignore"):
+        found = np.sqrt(np.cumsum(x * x, axis=1)[:, -1])  # one component after the other, as a plain loop adds them
+        odd = np.flatnonzero((found == np.inf) | (found < 1e-140))
+        if len(odd):
+            top = np.abs(x[odd]).max(1)
+            found[odd] = top * np.sqrt(((x[odd] / np.maximum(top, 5e-324)[:, None]) ** 2).sum(1))
+    return found
+
+
+def shortened(x: np.ndarray, limit: float) -> np.ndarray:
+    """The rows with those that are longer than ``limit`` brought to that length, for codes and tables only."""
+    size = lengths(x)
+    return x * np.minimum(1.0, limit / np.maximum(size, 5e-324))[:, None]
 
 
 def kmeans(x: np.ndarray, k: int, rng: np.random.Generator, rounds: int = 12) -> np.ndarray:
@@ -101,79 +125,107 @@ def reconstruct(codes: np.ndarray, books: np.ndarray) -> np.ndarray:
     return sum(books[m][codes[:, m]] for m in range(len(books)))
 
 
-def build_index(rows: DataFrame, books: np.ndarray) -> DataFrame:
-    """(id, codes binary, norm): the codes of every row and the squared norm of what they add up to."""
+INDEX = "row bigint, id bigint, v array<double>, codes binary, norm double"
+
+
+def build_index(rows: DataFrame, books: np.ndarray, limit: float = np.inf) -> DataFrame:
+    """INDEX rows: beside its vector every row has its codes and the squared norm of what they add up to."""
     dim = books.shape[2]
 
     def run(batches):
         for batch in batches:
-            if len(batch):
-                codes = encode(matrix(batch.column("v"), dim).astype(np.float64), books)
+            for at in range(0, len(batch), PART):
+                part = batch.slice(at, PART)
+                codes = encode(shortened(matrix(part.column("v"), dim), limit), books)
                 norm = (reconstruct(codes, books) ** 2).sum(1)
-                yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([c.tobytes() for c in codes], pa.binary()), pa.array(norm)], ["id", "codes", "norm"])
+                yield pa.RecordBatch.from_arrays([part.column("row"), part.column("id"), part.column("v"), pa.array([c.tobytes() for c in codes], pa.binary()), pa.array(norm)], ["row", "id", "v", "codes", "norm"])
+
+    return rows.select("row", "id", "v").mapInArrow(run, INDEX)
+
+
+def pair_tables(query: np.ndarray, books: np.ndarray) -> np.ndarray:
+    """Inner products of a query with the sums of two words, for each pair of codebooks: (pairs, words * words)."""
+    inner = books @ query
+    if len(inner) % 2:
+        inner = np.concatenate([inner, np.zeros_like(inner[:1])])
+    return (inner[::2, :, None] + inner[1::2, None, :]).reshape(len(inner) // 2, -1)
+
+
+def nearest_in(batch: pa.RecordBatch, asked: tuple, books: np.ndarray, k: int, rerank: int, limit: float, held: list) -> None:
+    """Merge the rows of a batch into ``held``, the best (score, id, row) of each query: lookup tables choose ``rerank`` rows, their exact distances decide."""
+    own, queries, count, words = asked[0], asked[1], books.shape[0], books.shape[1]
+    row, ids, norm, v = batch.column("row").to_numpy(), batch.column("id").to_numpy(), batch.column("norm").to_numpy(), matrix(batch.column("v"), books.shape[2])
+    codes = np.frombuffer(b"".join(batch.column("codes").to_pylist()), np.uint8).reshape(len(row), -1).astype(np.intp)
+    if count % 2:
+        codes = np.concatenate([codes, np.zeros((len(row), 1), np.intp)], axis=1)
+    codes = np.ascontiguousarray((codes[:, ::2] * words + codes[:, 1::2]).T)
+    far = lengths(queries) > limit
+    short = shortened(queries, limit)
+    for q in range(len(own)):
+        if far[q] or len(row) <= rerank + 1:
+            near = np.arange(len(row))  # nothing to choose, or a query that codes cannot tell apart
+        else:
+            table = pair_tables(short[q], books)
+            approx = norm - 2 * sum(table[p].take(codes[p]) for p in range(len(codes)))
+            near = np.flatnonzero(approx <= np.partition(approx, rerank)[rerank])
+            if len(near) > rerank + 1:
+                near = near[np.lexsort((ids[near], approx[near]))[: rerank + 1]]
+        near = near[row[near] != own[q]]
+        score = np.append(held[q][0], lengths(v[near] - queries[q]))
+        found, rows = np.append(held[q][1], ids[near]), np.append(held[q][2], row[near])
+        best = np.lexsort((rows, found, score))[:k]
+        held[q] = score[best], found[best], rows[best]
+
+
+def search(index: DataFrame, own: np.ndarray, ids: np.ndarray, queries: np.ndarray, books: np.ndarray, k: int, rerank: int, limit: float) -> DataFrame:
+    """(query_id, rank, vec_id, score) of a block of queries. ``own`` are their rows in the index, which are no candidates; a task sends its ``k`` best for each."""
+    shipped = index.sparkSession.sparkContext.broadcast((own, ids, queries, books))
 
-    return rows.mapInArrow(run, "id bigint, codes binary, norm double")
+    def run(batches):
+        own, ids, queries, books = shipped.value
+        held = [(np.empty(0), np.empty(0, np.int64), np.empty(0, np.int64))] * len(own)
+        for batch in batches:
+            for at in range(0, len(batch), PART):
+                nearest_in(batch.slice(at, PART), (own, queries), books, k, rerank, limit, held)
+        counts = [len(h[0]) for h in held]
+        if sum(counts):
+            columns = [np.repeat(own, counts), np.repeat(ids, counts), *(np.concatenate([h[j] for h in held]) for j in range(3))]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["query", "query_id", "score", "vec_id", "row"])
 
+    found = index.mapInArrow(run, "query bigint, query_id bigint, score double, vec_id bigint, row bigint")
+    place = F.row_number().over(Window.partitionBy("query").orderBy("score", "vec_id", "row"))
+    return found.withColumn("rank", place).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 
-def shortlist(index: DataFrame, ids: np.ndarray, queries: np.ndarray, books: np.ndarray, keep: int, step: int = 16384) -> DataFrame:
-    """(query_id, id, approx): for each task and query the ``keep`` nearest by lookup tables, ties to the smaller id."""
-    tables = np.einsum("mwd,qd->mqw", books, queries)
 
-    def best(approx: np.ndarray, rows: np.ndarray, q: int) -> tuple[np.ndarray, np.ndarray]:
-        order = np.lexsort((rows, approx))
-        order = order[rows[order] != ids[q]][:keep]
-        return approx[order], rows[order]
+def nearest(
+    vectors: DataFrame, queries: DataFrame | Column, key: str = "vec_id", vector: str = "embedding", k: int = 10, rerank: int = 300, sample: int = SAMPLE, block: int = QUERY_BLOCK,
+) -> DataFrame:
+    """(query_id, rank, vec_id, score): the ``k`` nearest rows found for each query, by exact Euclidean distance.
 
-    def run(batches):
-        held = [(np.empty(0), np.empty(0, np.int64))] * len(ids)
-        for batch in batches:
-            rows, norm = batch.column("id").to_numpy(), batch.column("norm").to_numpy()
-            codes = np.frombuffer(b"".join(batch.column("codes").to_pylist()), np.uint8).reshape(len(rows), -1)
-            for at in range(0, len(rows), step):
-                part, own = codes[at : at + step], rows[at : at + step]
-                for q in range(len(ids)):
-                    approx = norm[at : at + step] - 2 * sum(tables[m, q][part[:, m]] for m in range(len(books)))
-                    if keep + 1 < len(own):
-                        bound = np.partition(approx, keep)[keep]
-                        near = np.flatnonzero(approx <= bound)
-                    else:
-                        near = np.arange(len(own))
-                    held[q] = best(np.append(held[q][0], approx[near]), np.append(held[q][1], own[near]), q)
-        counts = [len(h[1]) for h in held]
-        yield pa.RecordBatch.from_arrays(
-            [pa.array(np.repeat(ids, counts)), pa.array(np.concatenate([h[1] for h in held]) if held else np.empty(0, np.int64)), pa.array(np.concatenate([h[0] for h in held]) if held else np.empty(0))],
-            ["query_id", "id", "approx"])
-
-    return index.mapInArrow(run, "query_id bigint, id bigint, approx double")
-
-
-def nearest(vectors: DataFrame, queries: DataFrame, key: str = "vec_id", vector: str = "embedding", k: int = 10, rerank: int = 300, sample: int = SAMPLE, block: int = QUERY_BLOCK) -> DataFrame:
-    """(query_id, rank, vec_id, score): the ``k`` nearest other rows found for each query, by exact Euclidean distance."""
+    ``queries`` is a condition on the key of ``vectors``, whose rows then are no candidates of themselves, or a table of other vectors.
+    """
     spark = vectors.sparkSession
-    rows = usable(vectors, key, vector)
-    asked = usable(queries, key, vector).dropDuplicates(["id"])
     none = spark.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score double")
-    taken = rows.orderBy(F.xxhash64("id"), "id").limit(sample).collect()
-    if not taken:
-        return none
-    fitted = np.array([r["v"] for r in taken], np.float64)
-    books = train(fitted, words=min(WORDS, max(1, len(fitted) // 4)))
-    index = cut(build_index(rows, books))
-    asked = cut(asked)
-    total = asked.count()
-    blocks = max(1, -(-total // block))
-    found = []
-    for i in range(blocks):  # a block of queries is bounded, whatever the size of the table
-        part = asked.where(F.pmod(F.xxhash64("id"), F.lit(blocks)) == i).orderBy("id").collect()
-        if part:
-            ids, held = np.array([r["id"] for r in part], np.int64), np.array([r["v"] for r in part], np.float64)
-            found.append(shortlist(index, ids, held, books, rerank))
-    if not found:
+    rows = usable(vectors, key, vector)
+    dims = rows.groupBy(F.size("v").alias("dim")).count().orderBy(F.desc("count"), "dim").first()
+    if dims is None:
         return none
-    by_approx = Window.partitionBy("query_id").orderBy("approx", "id")
-    short = reduce(DataFrame.unionByName, found).withColumn("place", F.row_number().over(by_approx)).where(F.col("place") <= rerank)
-    pairs = short.join(rows, "id").join(asked.select(F.col("id").alias("query_id"), F.col("v").alias("q")), "query_id")
-    exact = F.sqrt(F.aggregate(F.zip_with("v", "q", lambda a, b: (a.cast("double") - b.cast("double")) * (a.cast("double") - b.cast("double"))), F.lit(0.0), lambda a, b: a + b))
-    scored = pairs.select("query_id", F.col("id").alias("vec_id"), exact.alias("score"))
-    by_score = Window.partitionBy("query_id").orderBy("score", "vec_id")
-    return scored.withColumn("rank", F.row_number().over(by_score)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+    rows, dim = rows.where(F.size("v") == dims["dim"]), dims["dim"]
+    taken = rows.orderBy(F.xxhash64("id"), "id", F.xxhash64("v")).limit(sample).toArrow()
+    fitted = matrix(taken.column("v").combine_chunks(), dim)
+    limit = LONG * float(np.median(lengths(fitted)))
+    books = train(shortened(fitted, limit), words=min(WORDS, max(1, len(fitted) // 4)))
+    index = cut(build_index(rows.withColumn("row", F.monotonically_increasing_id()), books, limit))
+    if isinstance(queries, DataFrame):
+        asked = usable(queries, key, vector).where(F.size("v") == dim).withColumn("row", -1 - F.monotonically_increasing_id())
+    else:
+        asked = index.withColumnRenamed("id", key).where(queries).withColumnRenamed(key, "id")
+    asked = cut(asked.select("row", "id", "v"))
+    blocks = max(1, -(-asked.count() // block))
+    folder = shared_folder(spark, "nearest")
+    for i in range(blocks):  # one block of queries is held at a time, whatever the size of the table
+        part = asked.where(F.pmod(F.xxhash64("row"), F.lit(blocks)) == i).orderBy("row").toArrow()
+        own, ids = part.column("row").to_numpy(), part.column("id").to_numpy()
+        held = matrix(part.column("v").combine_chunks(), dim) if len(own) else np.empty((0, dim))
+        search(index, own, ids, held, books, k, rerank, limit).write.mode("append").parquet(folder)
+    return spark.read.schema(none.schema).parquet(folder)

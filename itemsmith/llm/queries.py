@@ -66,7 +66,7 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op7_additive_quantisation(spark: SparkSession, sf_dir: str) -> DataFrame:
     vectors = table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
-    return additive_quant.nearest(vectors, vectors.where(F.col("vec_id") % 100 == 0))
+    return additive_quant.nearest(vectors, F.col("vec_id") % 100 == 0)
 
 
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,5 +1,6 @@
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from itemsmith.llm import additive_quant, html_extract, licenses, queries, toxicity, url_filter
 
@@ -23,7 +24,7 @@ def test_neighbours(spark):
     rows = [(i, v) for i, v in vectors.items()] + [(5000, None), (5100, [0.0] * 32), (5200, [float("nan")] * 32), (None, [1.0] * 32), (5300, [1.0, None] + [2.0] * 30)]
     frame = spark.createDataFrame(rows, "vec_id bigint, embedding array<float>").selectExpr("*", "'x' as id", "1 as v", "2 as rank")
     found = {}
-    for r in additive_quant.nearest(frame, frame.where("vec_id % 100 = 0"), rerank=100).collect():
+    for r in additive_quant.nearest(frame, F.col("vec_id") % 100 == 0, rerank=100).collect():
         found.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"], r["score"]))
     want = brute(vectors)
     assert set(found) == set(want)
@@ -38,8 +39,8 @@ def test_neighbours(spark):
 
 def test_few_vectors(spark):
     frame = spark.createDataFrame([(0, [1.0, 0.0]), (1, [0.0, 1.0]), (2, [1.0, 0.0])], "vec_id bigint, embedding array<float>")
-    assert [(r["rank"], r["vec_id"]) for r in additive_quant.nearest(frame, frame.where("vec_id = 0")).orderBy("rank").collect()] == [(1, 2), (2, 1)]
-    assert additive_quant.nearest(frame.limit(0), frame.limit(0)).collect() == []
+    assert [(r["rank"], r["vec_id"]) for r in additive_quant.nearest(frame, F.col("vec_id") == 0).orderBy("rank").collect()] == [(1, 2), (2, 1)]
+    assert additive_quant.nearest(frame.limit(0), F.col("vec_id") == 0).collect() == []
 
 
 def test_beam_search_is_no_worse_than_greedy():
