@@ -46,6 +46,26 @@ def bounded(df: DataFrame, rows: int, bytes_per_row: int) -> DataFrame:
     return F.broadcast(df) if rows * bytes_per_row <= BROADCAST_BYTES else df
 
 
+def digest(*columns: str):
+    """A 256-bit name of the values of a row, as text. Null differs from every value."""
+    parts = [F.coalesce(F.concat(F.length(F.col(c).cast("string")).cast("string"), F.lit(":"), F.col(c).cast("string")), F.lit("-")) for c in columns]
+    return F.sha2(F.concat(*parts), 256)
+
+
+#: A key with more than this share of all rows is hot; there are at most as many hot keys as its inverse.
+HOT = 1000
+
+
+def join_skewed(rows: DataFrame, classes: DataFrame, on: str, n: str, total: int) -> DataFrame:
+    """``rows`` with the columns of ``classes``, which has one row for each value of ``on`` and in ``n`` how many rows hold it.
+
+    Rows of hot values, of which there are fewer than HOT, meet a broadcast; the others are shuffled, none of them with more than one in HOT of all rows.
+    """
+    hot = F.broadcast(classes.where(F.col(n) * HOT > total))
+    cold = rows.join(hot.select(on), on, "left_anti").join(classes.where(F.col(n) * HOT <= total), on)
+    return cold.unionByName(rows.join(hot, on)).drop(n)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

@@ -13,7 +13,9 @@ there is no cap. Only a spanning forest of each bucket's links leaves it.
 
 Edge cases: a null or wordless text has fingerprint zero and is linked like any
 other; fewer words than a shingle count as one shingle; repeated rows and ties
-share a fingerprint; an empty table gives an empty result.
+share a fingerprint; rows without a key are linked too, but null is no component's
+id unless no row of the component has a key; other columns, whatever their names,
+are not read; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -23,10 +25,10 @@ import math
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded, cut
+from .common import bounded, cut, digest, join_skewed, pieces
 from .components import connected_components
 
 BITS = 64
@@ -63,8 +65,9 @@ def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text", width
 
     def run(batches):
         for batch in batches:
-            made = np.array([majority(shingle_hashes(t, width, seed)) for t in batch.column("text").to_pylist()], np.uint64)
-            yield pa.RecordBatch.from_arrays([batch.column("key"), pa.array(made.view(np.int64))], ["key", "fp"])
+            for part, texts in pieces(batch, 1):  # some rows at a time, by their size
+                made = np.array([majority(shingle_hashes(t, width, seed)) for t in texts], np.uint64)
+                yield pa.RecordBatch.from_arrays([part.column("key"), pa.array(made.view(np.int64))], ["key", "fp"])
 
     return rows.mapInArrow(run, f"key {docs.schema[key].dataType.simpleString()}, fp bigint")
 
@@ -223,32 +226,46 @@ def near_links(prints: DataFrame, radius: int = 2, bucket: int = BUCKET, part_co
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", radius: int = 2, width: int = 3, seed: int = 42) -> DataFrame:
     """(key, fp, component_id) for every row; component_id is the smallest key reachable over links."""
     made = cut(fingerprints(docs, key, text, width, seed))
-    prints = cut(made.groupBy("fp").agg(F.min("key").alias("rep")))
-    labels = connected_components(near_links(prints, radius))
+    prints = cut(made.groupBy("fp").agg(F.min("key").alias("rep"), F.count("*").alias("n")))
+    labels = connected_components(near_links(prints.select("fp"), radius))
     joined = prints.join(labels.withColumnRenamed("node", "fp"), "fp", "left").withColumn("component", F.coalesce("component", "fp"))
-    named = cut(joined.select("fp", "component", "rep"))
-    least = named.groupBy("component").agg(F.min("rep").alias("component_id"))
-    classes = named.join(least, "component").select("fp", "component_id")
-    return made.join(classes, "fp").select(F.col("key").alias(key), "fp", "component_id")
+    named = cut(joined.select("fp", "component", "rep", "n"))
+    least = named.groupBy("component").agg(F.min("rep").alias("component_id"), F.sum("n").alias("whole"))
+    # A component of many fingerprints may be as hot as one fingerprint.
+    total = made.count()
+    classes = cut(join_skewed(named, least, "component", "whole", total).select("fp", "component_id", "n"))
+    return join_skewed(made, classes, "fp", "n", total).select(F.col("key").alias(key), "fp", "component_id")
 
 
-def deduplicate(docs: DataFrame, key: str = "doc_id", text: str = "text", radius: int = 2) -> DataFrame:
-    """One row of each group of near duplicates, that with the smallest key. Rows without a key stay.
+def deduplicate(docs: DataFrame, key: str = "doc_id", text: str = "text", radius: int = 2, width: int = 3) -> DataFrame:
+    """One row of each group of near duplicates; see ``keep_first``."""
+    named = docs.select(F.struct(digest(key, text).alias("rid"), docs[key].alias("key")).alias("row"), docs[text].alias("text"))
+    made = cut(fingerprints(named, "row", "text", width).select("key.rid", "key.key", "fp"))
+    prints = cut(made.groupBy("fp").agg(first_row().alias("first")))
+    labels = connected_components(near_links(prints.select("fp"), radius)).withColumnRenamed("node", "fp")
+    firsts = prints.join(labels, "fp", "left").select(F.coalesce("component", "fp").alias("component"), "first")
+    return keep_first(docs, made, firsts, key, text)
 
-    Rows that share a key are one document: one of them stays, the first by its text.
-    """
-    return keep_first(docs, near_duplicates(docs.select(key, text), key, text, radius), key, text)
+
+def first_row():
+    """Of rows (rid, key) the one that stays: the smallest key, null last, then the smallest rid."""
+    return F.min(F.struct(F.col("key").isNull().alias("none"), "key", "rid"))
 
 
-def keep_first(docs: DataFrame, classes: DataFrame, key: str, text: str) -> DataFrame:
-    """The rows of ``docs`` whose key is the component_id of their class, and of those that share a key the first by text."""
-    fate = cut(classes.groupBy(key).agg(F.count("*").alias("n"), F.min(F.col(key) == F.col("component_id")).alias("stays")).where("n > 1 or not stays"))
-    odd = fate.where(F.col(key).isNotNull())
-    count = odd.count()
-    kept = docs.join(bounded(odd.select(key), count, 32), key, "left_anti")
-    again = odd.where("stays")
+def keep_first(docs: DataFrame, made: DataFrame, firsts: DataFrame, key: str, text: str) -> DataFrame:
+    """One row of ``docs`` for each component: the one with the smallest key, null last; among equal keys by the digest of key and text.
+
+    ``made`` has the ``rid`` (digest of key and text) of every row and ``firsts`` are (component, first), any number for each component. Rows are told
+    apart by key and text, so that rows that share a key have fates of their own; of rows with the same key and text one stays, the first by its other columns.
+    """
+    best = firsts.groupBy("component").agg(F.min("first").alias("first")).select("first.rid", F.lit(True).alias("stays"))
+    fate = cut(made.groupBy("rid").agg(F.count("*").alias("n")).join(best, "rid", "left").where("n > 1 or stays is null").select(F.col("rid").alias("_row_digest"), "stays"))
+    named, count = docs.withColumn("_row_digest", digest(key, text)), fate.count()
+    kept = named.join(bounded(fate.select("_row_digest"), count, 96), "_row_digest", "left_anti").select(*docs.columns)
+    again = fate.where("stays").select("_row_digest")
     if not again.head(1):
         return kept
-    doubled = docs.join(bounded(again.select(key), count, 32), key, "left_semi")
-    order = Window.partitionBy(key).orderBy(F.col(text).asc_nulls_last(), *[F.col(c) for c in docs.columns if c not in (key, text)])
-    return kept.unionByName(doubled.withColumn("_place", F.row_number().over(order)).where("_place = 1").drop("_place"))
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    ordered = not any(t in f.dataType.simpleString() for f in docs.schema.fields for t in ("map<", "variant"))
+    doubled = named.join(bounded(again, count, 96), "_row_digest", "left_semi").groupBy("_row_digest").agg((F.min if ordered else F.any_value)(whole).alias("_row"))
+    return kept.unionByName(doubled.select("_row.*"))

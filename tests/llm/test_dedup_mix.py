@@ -89,6 +89,7 @@ def test_odd_rows(odd):
     assert by[(1, 0)] == by[(2, 0)] == by[(6, 0)] == 1 and by[(4, reference_print("a b c d e f g") - (1 << 64) * (reference_print("a b c d e f g") >> 63))] == 4
     kept = simhash.deduplicate(odd)
     assert sorted(r["doc_id"] for r in kept.collect() if r["doc_id"] is not None) == [1, 3, 4] and kept.columns == odd.columns
+    assert [r["text"] for r in kept.collect() if r["doc_id"] is None] == ["tail"]
     assert simhash.near_duplicates(odd.limit(0)).collect() == []
 
 
