@@ -70,7 +70,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-#: Rows and characters of one piece of an Arrow batch, about.
+#: Rows and characters of one piece of an Arrow batch, about. Spark itself bounds a batch by its bytes (spark.sql.execution.arrow.maxBytesPerBatch).
 PIECE_ROWS, PIECE_CHARS = 256, 200_000
 
 
@@ -84,15 +84,3 @@ def pieces(batch, place: int):
             size, end = size + len(texts[end] or ""), end + 1
         yield part.slice(0, end), texts[:end]
         at += end
-
-
-#: Rows of an Arrow batch of whole texts.
-TEXT_BATCH_ROWS = 1000
-
-
-def small_batches(spark: SparkSession) -> None:
-    """Send texts to Python in batches of few rows, since both sides hold a batch whole. A runtime setting of SQL, never raised."""
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    now = int(spark.conf.get(name))
-    if now <= 0 or now > TEXT_BATCH_ROWS:
-        spark.conf.set(name, TEXT_BATCH_ROWS)
