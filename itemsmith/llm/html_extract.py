@@ -7,15 +7,22 @@ decoded by Viterbi; the blocks it labels as main are the text. Scripts, styles
 and other elements without readable text are never blocks. Runs as an Arrow map,
 one page at a time: no shuffle.
 
+The reader goes forward once: what it asks of the open elements is kept up to
+date, so deep, unclosed and unmatched markup takes linear time and memory.
+
 Edge cases: null and empty pages give an empty text; broken markup is read as far
-as it goes, with unclosed elements left open, but a head ends at the first tag
-or text that cannot stand in it; repeated rows are independent.
+as it goes, with unclosed elements left open, but a head ends at the first tag or
+text that cannot stand in it, and a tag that is never closed is text; pages without
+a key, repeated rows and rows that share a key give a result each; columns of the
+input, whatever their names, are kept but for the markup and ``text``; an empty table
+gives an empty result.
 """
 
 from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from functools import lru_cache
 from zlib import crc32
 
@@ -24,7 +31,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql.types import StringType, StructType
 
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[(?P<cdata>.*?)(?:\]\]>|\Z)|<[!?][^>]*>|<(?P<close>/?)(?P<tag>[a-zA-Z][a-zA-Z0-9:-]*)(?P<attrs>(?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|(?P<text>[^<]+|<)", re.S)
+from .common import pieces
+
+TAG = re.compile(r"<(/?)([a-zA-Z][a-zA-Z0-9:-]*)")
+QUOTE_OR_END = re.compile(r"[>\"']")
 NAMED = re.compile(r"""\b(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
 WORD = re.compile(r"[a-z]+")
 
@@ -37,55 +47,154 @@ BLOCK = frozenset(
 )
 #: What may stand in a head; any other tag ends one that is still open.
 IN_HEAD = frozenset("html head title meta link base basefont bgsound script style noscript noframes template".split())
-CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
+P = frozenset(["p"])
+CLOSES = {"li": {"li", "p"}, "dt": {"dt", "dd", "p"}, "dd": {"dt", "dd", "p"}, "tr": {"tr", "td", "th", "p"}, "td": {"td", "th", "p"}, "th": {"td", "th", "p"}}
 ENDS_P = BLOCK - {"button", "label", "html", "body", "caption", "legend", "summary", "td", "th", "tr", "tbody", "thead", "tfoot"}
 
 
+class Node:
+    """An open block element. ``own`` are the names of its path's features that no ancestor has, so that a path costs what it adds and not its depth."""
+
+    __slots__ = ("parent", "tag", "own", "score")
+
+    def __init__(self, parent, tag, own):
+        self.parent, self.tag, self.own, self.score = parent, tag, own, None
+
+
+class Open:
+    """The open elements of a page, with what is asked of them at each tag kept up to date: no question walks the whole stack."""
+
+    def __init__(self):
+        self.stack: list[tuple[str, Node | None, tuple[str, ...]]] = []
+        self.tags, self.names = Counter(), Counter()
+        self.blocks: list[int] = []  # places of the block elements
+        self.node: Node | None = None
+        self.silent = 0
+
+    def push(self, tag: str, words: tuple[str, ...]) -> None:
+        names = ()
+        if tag in BLOCK:
+            names = tuple(dict.fromkeys(["in:" + tag, *("cls:" + w for w in words)]))
+            self.node = Node(self.node, tag, tuple(n for n in names if not self.names[n]))
+            self.names.update(names)
+            self.blocks.append(len(self.stack))
+        self.stack.append((tag, self.node, names))
+        self.tags[tag] += 1
+        self.silent += tag in SILENT
+
+    def pop(self, to: int) -> bool:
+        """Close all elements from a place on; whether a block was among them."""
+        any_block = False
+        while len(self.stack) > to:
+            tag, node, names = self.stack.pop()
+            self.tags[tag] -= 1
+            self.silent -= tag in SILENT
+            if tag in BLOCK:
+                any_block, self.node = True, node.parent
+                self.blocks.pop()
+                for n in names:
+                    self.names[n] -= 1
+                    if not self.names[n]:
+                        del self.names[n]
+        return any_block
+
+    def place(self, tag: str) -> int:
+        """The innermost open element of this tag, which there is; what lies above it is about to be closed."""
+        at = len(self.stack) - 1
+        while self.stack[at][0] != tag:
+            at -= 1
+        return at
+
+    def top_block(self) -> str | None:
+        return self.stack[self.blocks[-1]][0] if self.blocks else None
+
+
+def tag_end(page: str, at: int, budget: list[int]) -> int:
+    """Where the tag whose name ends at ``at`` is closed, or -1: the first > outside quotes, and else the first. ``budget`` bounds what is read in vain."""
+    plain = page.find(">", at)
+    if plain < 0 or budget[0] <= 0:
+        return plain
+    i = at
+    while (m := QUOTE_OR_END.search(page, i)) and m.start() <= plain:
+        i = m.start()
+        if page[i] == ">":
+            return i
+        close = page.find(page[i], i + 1)
+        budget[0] -= 0 if 0 <= close <= plain else (len(page) if close < 0 else close) - plain
+        if close < 0:
+            return plain
+        i = close + 1
+        if close > plain:
+            plain = page.find(">", i)
+            if plain < 0:
+                return page.find(">", at)
+        if budget[0] <= 0:
+            return page.find(">", at)
+    return plain
+
+
 def blocks(page: str | None) -> list[dict]:
-    """Leaf blocks in page order: text, path of (tag, words of class and id), and the share of its characters in links."""
+    """Leaf blocks in page order: text, node of the path, and the share of its characters in links."""
     found: list[dict] = []
-    stack: list[tuple[str, tuple[str, ...]]] = []
     parts: list[str] = []
-    linked = links = silent = 0
+    linked, held = 0, Open()
+    page, at = page or "", 0
+    budget, size = [4 * len(page)], len(page)
 
     def flush():
         nonlocal linked
         text = " ".join("".join(parts).split())
         if text:
-            found.append({"text": text, "path": [s for s in stack if s[0] in BLOCK], "linked": min(1.0, linked / len(text))})
+            found.append({"text": text, "node": held.node, "linked": min(1.0, linked / len(text))})
         parts.clear()
         linked = 0
 
-    def pop(to: int):
-        nonlocal links, silent
-        for name, _ in stack[to:]:
-            links -= name == "a"
-            silent -= name in SILENT
-        del stack[to:]
-
-    page, at = page or "", 0
-    while m := TOKEN.match(page, at):
-        at = m.end()
-        if (text := m["text"] or m["cdata"]) is not None:
-            if stack and stack[-1][0] == "head" and text.strip():
-                pop(len(stack) - 1)
-            if not silent:
-                text = html.unescape(text)
-                parts.append(text)
-                linked += len(text) if links > 0 else 0
+    def say(text: str):
+        nonlocal linked
+        if held.stack and held.stack[-1][0] == "head" and text.strip():
+            held.pop(len(held.stack) - 1)
+        if not held.silent:
+            text = html.unescape(text)
+            parts.append(text)
+            linked += len(text) if held.tags["a"] > 0 else 0
+
+    while at < size:
+        mark = page.find("<", at)
+        if mark != at:
+            end = size if mark < 0 else mark
+            say(page[at:end])
+            at = end
+            continue
+        if page.startswith("<!--", at):
+            end = page.find("-->", at + 4)
+            at = size if end < 0 else end + 3
+            continue
+        if page.startswith("<![CDATA[", at):
+            end = page.find("]]>", at)
+            say(page[at + 9 : size if end < 0 else end])
+            at = size if end < 0 else end + 3
+            continue
+        m = TAG.match(page, at)
+        end = tag_end(page, m.end(), budget) if m else page.find(">", at) if page[at + 1 : at + 2] in ("!", "?") else -1
+        if end < 0:
+            # No tag, or none of the tags from here on is closed: the sign is text.
+            stop = at + 1 if m is None and page[at + 1 : at + 2] not in ("!", "?") else size
+            say(page[at:stop])
+            at = stop
             continue
-        if not m["tag"]:
+        at = end + 1
+        if not m:
             continue
-        tag = m["tag"].lower()
-        if m["close"]:
-            to = next((i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == tag), None)
-            if to is not None:
-                if any(s[0] in BLOCK for s in stack[to:]):
+        tag, attrs = m[2].lower(), page[m.end() : end]
+        if m[1]:
+            if held.tags[tag]:
+                to = held.place(tag)
+                if held.blocks and held.blocks[-1] >= to:
                     flush()
-                pop(to)
+                held.pop(to)
             continue
-        if tag not in IN_HEAD and (head := next((i for i, s in enumerate(stack) if s[0] == "head"), None)) is not None and not any(s[0] in ("template", "noscript") for s in stack[head:]):
-            pop(head)
+        if held.tags["head"] and tag not in IN_HEAD and not held.tags["template"] and not held.tags["noscript"]:
+            held.pop(held.place("head"))
         if tag == "br":
             parts.append(" ")
         if tag in VOID:
@@ -94,22 +203,15 @@ def blocks(page: str | None) -> list[dict]:
             continue
         if tag in BLOCK:
             flush()
-            shut = CLOSES.get(tag, {"p"} if tag in ENDS_P else set())
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] in shut:
-                    pop(i)
-                    break
-                if stack[i][0] in BLOCK:
-                    break
-        words = tuple(w for n in NAMED.finditer(m["attrs"]) for w in WORD.findall((n[2] or n[3] or n[4] or "").lower()))
-        if m["attrs"].endswith("/") and tag in ("svg", "path", "circle", "rect"):
+            shut = CLOSES.get(tag, P if tag in ENDS_P else frozenset())
+            while held.top_block() in shut:
+                held.pop(held.blocks[-1])
+        if attrs.endswith("/") and tag in ("svg", "path", "circle", "rect"):
             continue
-        stack.append((tag, words))
-        links += tag == "a"
-        silent += tag in SILENT
+        held.push(tag, tuple(w for n in NAMED.finditer(attrs) for w in WORD.findall((n[2] or n[3] or n[4] or "").lower())))
         if tag in RAW:
-            end = re.compile(rf"</{tag}\b", re.I).search(page, at)
-            at = end.start() if end else len(page)
+            raw = re.compile(rf"</{tag}\b", re.I).search(page, at)
+            at = raw.start() if raw else size
     flush()
     return found
 
@@ -122,24 +224,42 @@ def slot(name: str) -> int:
     return crc32(name.encode()) % WIDTH
 
 
+def own_names(found: list[dict], i: int) -> list[str]:
+    """Features of a block beside those of its path."""
+    b = found[i]
+    text = b["text"]
+    words = text.count(" ") + 1
+    return [
+        "tag:" + (b["node"].tag if b["node"] else "none"), f"len:{min(7, len(text).bit_length() // 1)}", f"words:{min(6, words.bit_length())}", f"link:{int(b['linked'] * 4)}",
+        f"stop:{text[-1] in '.!?:;'}:{words > 8}", f"mark:{'©' in text}", f"place:{min(3, i)}:{min(3, len(found) - 1 - i)}", "bias",
+    ]
+
+
 def features(found: list[dict]) -> list[list[int]]:
-    """Hashed features of each block."""
+    """Hashed features of each block, as lists; for training."""
     out = []
     for i, b in enumerate(found):
-        text, names = b["text"], []
-        words = text.count(" ") + 1
-        for tag, own in b["path"]:
-            names.append("in:" + tag)
-            names += ["cls:" + w for w in own]
-        names.append("tag:" + (b["path"][-1][0] if b["path"] else "none"))
-        names.append(f"len:{min(7, len(text).bit_length() // 1)}")
-        names.append(f"words:{min(6, words.bit_length())}")
-        names.append(f"link:{int(b['linked'] * 4)}")
-        names.append(f"stop:{text[-1] in '.!?:;'}:{words > 8}")
-        names.append(f"mark:{'©' in text}")
-        names.append(f"place:{min(3, i)}:{min(3, len(found) - 1 - i)}")
-        names.append("bias")
-        out.append([slot(n) for n in dict.fromkeys(names)])
+        names, node = own_names(found, i), b["node"]
+        while node:
+            names, node = [*node.own, *names], node.parent
+        out.append([slot(n) for n in names])
+    return out
+
+
+def emissions(found: list[dict], weights: np.ndarray) -> np.ndarray:
+    """(blocks, 2): the sums of the features' weights; those of a path are added up once for each of its elements."""
+    out, table = np.empty((len(found), 2)), {}
+    for i, b in enumerate(found):
+        todo, node = [], b["node"]
+        while node and node.score is None:
+            todo.append(node)
+            node = node.parent
+        for node in reversed(todo):
+            node.score = weights[[slot(n) for n in node.own]].sum(0) + (node.parent.score if node.parent else 0.0)
+        names = tuple(own_names(found, i))
+        if names not in table:
+            table[names] = weights[[slot(n) for n in names]].sum(0)
+        out[i] = table[names] + (b["node"].score if b["node"] else 0.0)
     return out
 
 
@@ -280,7 +400,7 @@ def main_text(page: str | None, weights: np.ndarray, trans: np.ndarray) -> str:
     found = blocks(page)
     if not found:
         return ""
-    emit = np.array([weights[f].sum(0) for f in features(found)])
+    emit = emissions(found, weights)
     return "\n".join(b["text"] for b, y in zip(found, path_scores(emit, trans), strict=True) if y)
 
 
@@ -292,7 +412,8 @@ def extract(pages: DataFrame, key: str = "page_id", markup: str = "html", model:
 
     def run(batches):
         for batch in batches:
-            made = [main_text(p, weights, trans) for p in batch.column(len(others)).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(made, pa.string())], names=[*others, "text"])
+            for part, pages in pieces(batch, len(others)):  # some rows at a time, by their size
+                made = [main_text(p, weights, trans) for p in pages]
+                yield pa.RecordBatch.from_arrays([*part.columns[:-1], pa.array(made, pa.string())], names=[*others, "text"])
 
     return rows.mapInArrow(run, StructType([*rows.schema.fields[:-1]]).add("text", StringType()))
