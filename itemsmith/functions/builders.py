@@ -18,8 +18,14 @@ def token_items(df: DataFrame, tid: str, text: str, pattern: str = r"[\p{L}]+")
 
 
 def sign_items(df: DataFrame, tid: str, vector: str, width: int = 2) -> DataFrame:
-    """(tid, item) of the dimensions with a positive value, zero-padded."""
-    return df.select(F.col(tid).alias("tid"), F.posexplode(vector).alias("at", "value")).where("value > 0").select("tid", F.lpad(F.col("at").cast("string"), width, "0").alias("item"))
+    """(tid, item) of the dimensions with a positive value, zero-padded to ``width`` digits; a longer number keeps all of its digits."""
+    at = F.col("at").cast("string")
+    return df.select(F.col(tid).alias("tid"), F.posexplode(vector).alias("at", "value")).where("value > 0").select("tid", F.lpad(at, F.greatest(F.lit(width), F.length(at)), F.lit("0")).alias("item"))
+
+
+def escape_items(db: DataFrame) -> DataFrame:
+    """Items with the sign that joins a set's items, and the escape sign itself, written as %7C and %25."""
+    return db.withColumn("item", F.replace(F.replace("item", F.lit("%"), F.lit("%25")), F.lit("|"), F.lit("%7C")))
 
 
 def json_items(df: DataFrame, tid: str, payload: str, path: str) -> DataFrame:

@@ -7,9 +7,11 @@ without its highest bit.
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.measures import row_words
@@ -55,18 +57,25 @@ def join_bitmaps(level: DataFrame) -> DataFrame:
     return joined.withColumn("items", bits_to_items(F.col("bits")))
 
 
-def join_sorted_run(level: DataFrame) -> DataFrame:
-    """The same joins from runs: one group for each prefix, whose sorted lasts pair with those after them."""
+#: Rows of a run whose pairs one task makes, with all rows after them.
+RUN_BLOCK = 512
+
+
+def join_sorted_run(level: DataFrame, size: int = RUN_BLOCK) -> DataFrame:
+    """The same joins from runs: the sorted lasts of a prefix pair with those after them. A long run is dealt in blocks of left rows, each with the rows after it."""
 
     def run(table: pa.Table) -> pa.Table:
         order = np.argsort(table.column("last").to_numpy())
-        last, ids = table.column("last").to_numpy()[order], table.column("row_id").to_numpy()[order]
-        i, j = np.triu_indices(len(last), 1)
+        last, ids, own = (table.column(c).to_numpy()[order] for c in ("last", "row_id", "own"))
+        i, j = np.nonzero(np.triu(np.ones((int(own.sum()), len(last)), bool), 1))  # the block's own rows come first
         prefix = table.column("prefix")[0].as_py()
         return pa.table({"items": pa.array([[*prefix, a, b] for a, b in zip(last[i].tolist(), last[j].tolist(), strict=True)], pa.list_(pa.int32())), "left_id": ids[i], "right_id": ids[j]})
 
-    rows = split(level).select("prefix", "last", F.col("row_id").cast("long").alias("row_id"))
-    return rows.groupBy("prefix").applyInArrow(run, "items array<int>, left_id bigint, right_id bigint")
+    place = F.row_number().over(Window.partitionBy("prefix").orderBy("last")) - 1
+    rows = split(level).select("prefix", "last", F.col("row_id").cast("long").alias("row_id"), F.floor(place / size).alias("at"))
+    dealt = rows.select("prefix", "last", "row_id", "at", F.explode(F.sequence(F.lit(0).cast("long"), F.col("at"))).alias("block"))
+    dealt = dealt.withColumn("own", (F.col("block") == F.col("at")).cast("int")).drop("at")
+    return dealt.groupBy("prefix", "block").applyInArrow(run, "items array<int>, left_id bigint, right_id bigint")
 
 
 def subsets(level: DataFrame, every: bool = True) -> DataFrame:
@@ -84,23 +93,70 @@ def prune_semi_join(candidates: DataFrame, level: DataFrame, key: str = "cand_id
     return candidates.join(violators, key, "left_anti")
 
 
-def prune_binary_search(candidates: DataFrame, level: np.ndarray, width: int) -> DataFrame:
-    """The same by binary searches in the sorted itemsets of the level, broadcast to the tasks."""
-    from .prefix_tree import PrefixTree
+def bit_rows(items: np.ndarray, width: int) -> np.ndarray:
+    """Itemsets (rows of items) as rows of bytes, padded to 128 bits. Item 0 is the first bit."""
+    rows = np.zeros((len(items), row_words(width) * 8), np.uint8)
+    flip_bits(rows, items)
+    return rows
+
+
+def flip_bits(rows: np.ndarray, items: np.ndarray) -> None:
+    """Turn over the bits of the items, some of each row."""
+    for column in (items if items.ndim == 2 else items[:, None]).T:
+        rows[np.arange(len(rows)), column >> 3] ^= (128 >> (column & 7)).astype(np.uint8)
+
+
+def as_keys(rows: np.ndarray) -> np.ndarray:
+    """Rows of bits as values that compare as a whole. They are turned over, so that itemsets of one size sort as their items do."""
+    return (~rows).view(f"S{rows.shape[1]}").ravel()
+
 
-    tree = PrefixTree.from_items(width)
-    for k in range(2, level.shape[1] + 1):
-        tree.grow(np.unique(level[:, :k], axis=0))
-    shipped = candidates.sparkSession.sparkContext.broadcast(tree)
+def all_subsets_in(bits: np.ndarray, items: np.ndarray, level: np.ndarray) -> np.ndarray:
+    """Whether a candidate's subsets beside its parents are in the level, by binary search among the sorted bitmaps ``level`` (see as_keys)."""
+    good = np.ones(len(items), bool)
+    for drop in range(items.shape[1] - 2):
+        open_rows = np.flatnonzero(good)
+        part = bits[open_rows].copy()
+        flip_bits(part, items[open_rows, drop])
+        key = as_keys(part)
+        good[open_rows] = level[np.minimum(np.searchsorted(level, key), len(level) - 1)] == key
+    return good
+
+
+@dataclass
+class LocalLevel:
+    """A level of a bounded size as sorted bitmaps, with the joins of equal prefix bitmaps, their unions and the prune by binary search."""
+
+    items: np.ndarray
+    width: int
+
+    def __post_init__(self):
+        self.bits = bit_rows(self.items, self.width)
+
+    def candidates(self, prune: bool = True) -> tuple[np.ndarray, int]:
+        """(items of the candidates in order, number of joins)."""
+        prefix = self.bits.copy()
+        flip_bits(prefix, self.items[:, -1])
+        run = np.cumsum(np.append(True, as_keys(prefix)[1:] != as_keys(prefix)[:-1])) if len(prefix) else np.empty(0, int)
+        end = np.searchsorted(run, run, "right")
+        later = end - np.arange(len(run)) - 1
+        left = np.repeat(np.arange(len(run)), later)
+        right = left + 1 + (np.arange(len(left)) - np.repeat(np.cumsum(later) - later, later))
+        items = np.concatenate([self.items[left], self.items[right][:, -1:]], axis=1)
+        if prune and len(items):
+            items = items[all_subsets_in(self.bits[left] | self.bits[right], items, as_keys(self.bits))]
+        return items, len(left)
+
+
+def prune_binary_search(candidates: DataFrame, level: np.ndarray, width: int) -> DataFrame:
+    """The same by binary searches among the sorted bitmaps of the level (itemsets in order), broadcast to the tasks."""
+    shipped = candidates.sparkSession.sparkContext.broadcast(as_keys(bit_rows(level, width)))
     place = candidates.columns.index("items")
 
     def run(batches):
         for batch in batches:
             if len(batch):
                 items = np.array(batch.column(place).to_pylist(), np.int64)
-                good = np.ones(len(items), bool)
-                for drop in range(items.shape[1] - 2):
-                    good &= shipped.value.find(np.delete(items, drop, axis=1)) >= 0
-                yield batch.filter(pa.array(good))
+                yield batch.filter(pa.array(all_subsets_in(bit_rows(items, width), items, shipped.value)))
 
     return candidates.mapInArrow(run, candidates.schema)

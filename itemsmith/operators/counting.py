@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import time
+from dataclasses import dataclass
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -18,54 +21,82 @@ PAIR_BLOCK = 1 << 24
 SHIP_BYTES = 256 << 20
 
 
-def summed(frame: DataFrame, size: int) -> np.ndarray:
-    """Totals of (block, counts binary) over tasks, block by block on the executors, then collected: 8 bytes for each candidate."""
+@dataclass
+class Work:
+    """What counting takes apart from sending: seconds of the busiest task's kernels, and bytes that came back."""
+
+    kernel: float = 0.0
+    received: int = 0
+
+
+#: The block in which tasks send the nanoseconds of their kernels.
+CLOCK = -1
+
+
+def totals(frame: DataFrame) -> DataFrame:
+    """Totals of (block, counts binary) over tasks, block by block on the executors."""
 
     def add(table: pa.Table) -> pa.Table:
-        total = sum(np.frombuffer(c, np.int64) for c in table.column("counts").to_pylist())
+        parts = [np.frombuffer(c, np.int64) for c in table.column("counts").to_pylist()]
+        total = max(parts, key=lambda p: p[0]) if table.column("block")[0].as_py() == CLOCK else sum(parts)
         return pa.table({"block": table.column("block")[:1], "counts": pa.array([total.tobytes()], pa.binary())})
 
-    out = np.zeros(size, np.int64)
-    for block, counts in frame.groupBy("block").applyInArrow(add, "block int, counts binary").collect():
+    return frame.groupBy("block").applyInArrow(add, f"block {frame.schema['block'].dataType.simpleString()}, counts binary")
+
+
+def summed(frame: DataFrame, size: int, work: Work | None = None) -> np.ndarray:
+    """The totals on the driver: 8 bytes for each candidate."""
+    out, work = np.zeros(size, np.int64), work or Work()
+    for block, counts in totals(frame).collect():
         part = np.frombuffer(bytes(counts), np.int64)
-        out[block * COUNT_BLOCK : block * COUNT_BLOCK + len(part)] = part
+        if block == CLOCK:
+            work.kernel += part[0] / 1e9
+        else:
+            out[block * COUNT_BLOCK : block * COUNT_BLOCK + len(part)] = part
+            work.received += part.nbytes
     return out
 
 
-def emit(total: np.ndarray):
+def emit(total: np.ndarray, start: int | None = None):
+    """Blocks of a task's counts, and the time since ``start``."""
+    if start is not None:
+        yield pa.RecordBatch.from_arrays([pa.array([CLOCK], pa.int32()), pa.array([np.int64(time.perf_counter_ns() - start).tobytes()], pa.binary())], ["block", "counts"])
     for block in range(-(-len(total) // COUNT_BLOCK)):
         part = total[block * COUNT_BLOCK : (block + 1) * COUNT_BLOCK]
         if part.any():
             yield pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), pa.array([part.tobytes()], pa.binary())], ["block", "counts"])
 
 
-def counted(store: BitmapStore, size: int, of_segment) -> np.ndarray:
+def counted(store: BitmapStore, size: int, of_segment, work: Work | None = None) -> np.ndarray:
     """Sum of ``of_segment(ids, matrix)`` over all segments; a task sums its own first."""
+    return summed(count_blocks(store, size, of_segment), size, work)
+
 
+def count_blocks(store: BitmapStore, size: int, of_segment) -> DataFrame:
     def run(batches):
-        total = np.zeros(size, np.int64)
+        total, start = np.zeros(size, np.int64), time.perf_counter_ns()
         for batch in batches:
             for i in range(len(batch)):
                 total += of_segment(*unpack(batch.slice(i, 1).to_pylist()[0]))
-        yield from emit(total)
+        yield from emit(total, start)
 
-    return summed(store.frame.mapInArrow(run, "block int, counts binary"), size)
+    return store.frame.mapInArrow(run, "block int, counts binary")
 
 
-def pair_counts(store: BitmapStore, counter: str, start: int, stop: int) -> np.ndarray:
+def pair_counts(store: BitmapStore, counter: str, start: int, stop: int, work: Work | None = None) -> np.ndarray:
     """Supports of the pairs of the store's rows whose first is in a range, in the order of ``kernels.pair_ids``."""
     rows = store.rows
     size = sum(rows - 1 - i for i in range(start, min(stop, rows - 1)))
-    return counted(store, size, lambda ids, matrix: kernels.count_pairs(kernels.full_matrix(ids, matrix, rows), kernels.counter(counter), start, stop))
+    return counted(store, size, lambda ids, matrix: kernels.count_pairs(kernels.full_matrix(ids, matrix, rows), kernels.counter(counter), start, stop), work)
 
 
-def count_candidates(spark: SparkSession, store: BitmapStore, candidates: np.ndarray, counter: str) -> np.ndarray:
+def count_candidates(spark: SparkSession, store: BitmapStore, candidates: np.ndarray, counter: str, work: Work | None = None) -> np.ndarray:
     """Supports of the candidates (rows of the store's row ids, any number of columns). They are broadcast in parts of a bounded size."""
     step, found, rows = max(1, SHIP_BYTES // (4 * candidates.shape[1])), [], store.rows
     for at in range(0, len(candidates), step):
         shipped = spark.sparkContext.broadcast(np.ascontiguousarray(candidates[at : at + step]))
         try:
-            found.append(counted(store, len(shipped.value), lambda ids, matrix, s=shipped: kernels.count_itemsets(kernels.full_matrix(ids, matrix, rows), s.value, kernels.counter(counter))))
+            found.append(counted(store, len(shipped.value), lambda ids, matrix, s=shipped: kernels.count_itemsets(kernels.full_matrix(ids, matrix, rows), s.value, kernels.counter(counter)), work))
         finally:
             shipped.unpersist()
     return np.concatenate(found) if found else np.zeros(0, np.int64)
@@ -84,7 +115,7 @@ def advance(spark: SparkSession, store: BitmapStore, left: np.ndarray, right: np
                 held = np.flatnonzero(made.any(1))
                 yield store_batch([packed(segment["segment"], segment["n"], segment["words"], held, made[held])])
 
-    return BitmapStore(store.frame.mapInArrow(run, STORE), len(left), store.n)
+    return BitmapStore(store.frame.mapInArrow(run, STORE), len(left), store.n, store.words)
 
 
 def pair_supports(lists: DataFrame, count: int) -> DataFrame:
@@ -102,6 +133,14 @@ def count_codegen(words: DataFrame, candidates: DataFrame) -> DataFrame:
     return joined.groupBy("child").agg(F.sum(F.bit_count(F.col("l").bitwiseAND(F.col("r")))).alias("support"))
 
 
+def count_pairs_codegen(words: DataFrame) -> DataFrame:
+    """(left, right, support) of all pairs of rows, by the same counting: word rows that meet in a word, joined and counted in generated code."""
+    left = words.withColumnsRenamed({"row_id": "left", "word": "l"})
+    right = words.withColumnsRenamed({"row_id": "right", "word": "r"})
+    joined = left.join(right, ["segment", "word_no"]).where(F.col("left") < F.col("right"))
+    return joined.groupBy("left", "right").agg(F.sum(F.bit_count(F.col("l").bitwiseAND(F.col("r")))).alias("support"))
+
+
 def advance_codegen(words: DataFrame, candidates: DataFrame) -> DataFrame:
     """Word rows of the children, without words that are zero."""
     left = words.withColumnsRenamed({"row_id": "left", "word": "l"})

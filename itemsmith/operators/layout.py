@@ -20,6 +20,8 @@ from ..functions.session import bounded, dense_ids
 
 #: Bits of one segment's matrix, about: 64 MB.
 MATRIX_BITS = 1 << 29
+#: (tid, item) rows of one segment, about, which the task that builds it holds: some 100 MB.
+SEGMENT_PAIRS = 1 << 23
 DENSE, SPARSE, RUNS = 0, 1, 2
 
 
@@ -90,9 +92,12 @@ def restore(tag: int, payload: bytes, words: int) -> np.ndarray:
     return pack(at, words)
 
 
-def segment_bits_for(items: int, n: int) -> int:
-    """Transactions of a segment, a multiple of 128: as many as keep its matrix within MATRIX_BITS."""
-    most = max(1, MATRIX_BITS // max(1, items) // ROW_BITS) * ROW_BITS
+def segment_bits_for(items: int, n: int, pairs: int | None = None) -> int:
+    """Transactions of a segment, a multiple of 128: as many as keep its matrix within MATRIX_BITS and its rows, by their average, within SEGMENT_PAIRS."""
+    most = MATRIX_BITS // max(1, items)
+    if pairs:
+        most = min(most, SEGMENT_PAIRS * n // pairs)
+    most = max(1, most // ROW_BITS) * ROW_BITS
     return min(most, 1 << 20, max(ROW_BITS, -(-n // 8 // ROW_BITS) * ROW_BITS))
 
 
@@ -106,6 +111,7 @@ class BitmapStore:
     frame: DataFrame
     rows: int
     n: int
+    words: int = 1 << 14  # of a bit row in the largest segment, about
 
     def save(self, path: str) -> None:
         self.frame.write.mode("overwrite").parquet(path)
@@ -173,9 +179,9 @@ def store_batch(rows: list[dict]) -> pa.RecordBatch:
     return pa.RecordBatch.from_pylist(rows, kinds)
 
 
-def build_bitmap(pairs: DataFrame, items: int, n: int, segment_bits: int | None = None, encoding: str = "dense") -> BitmapStore:
-    """The store of (tid, item_id) pairs. One shuffle by segment; positions are local to a segment."""
-    bits = segment_bits or segment_bits_for(items, n)
+def build_bitmap(pairs: DataFrame, items: int, n: int, segment_bits: int | None = None, encoding: str = "dense", size: int | None = None) -> BitmapStore:
+    """The store of (tid, item_id) pairs, ``size`` in number. One shuffle by segment; positions are local to a segment."""
+    bits = segment_bits or segment_bits_for(items, n, size)
     segments = max(1, -(-n // bits))
 
     def build(table: pa.Table) -> pa.Table:
@@ -189,7 +195,7 @@ def build_bitmap(pairs: DataFrame, items: int, n: int, segment_bits: int | None
         return pa.Table.from_batches([store_batch([packed(table.column("segment")[0].as_py(), count, words, held, flat.view(np.uint64), encoding)])])
 
     dealt = pairs.select("tid", "item_id", F.pmod(F.xxhash64("tid"), F.lit(segments)).cast("int").alias("segment"))
-    return BitmapStore(dealt.groupBy("segment").applyInArrow(build, STORE), items, n)
+    return BitmapStore(dealt.groupBy("segment").applyInArrow(build, STORE), items, n, row_words(min(bits, n)))
 
 
 def builtin_bitmaps(pairs: DataFrame) -> DataFrame:

@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.session import cut
 from .layout import item_supports
 
 
@@ -38,13 +39,23 @@ def events_in_windows(events: DataFrame, spans: DataFrame, bucket: str = "hour")
 
 
 def threshold_as_of(batches: DataFrame, thresholds: DataFrame) -> DataFrame:
-    """The threshold in force at each batch's time, null before the first.
+    """The threshold in force at each batch's time, null before the first. ``thresholds`` are (since, min_count); of several at one time the largest holds.
 
-    ``thresholds`` (since, min_count) are the changes that somebody has made, a short table: they become one sorted array beside each batch.
+    Both sides are dealt by ranges of time; a range looks back into those before it by their last threshold alone, so neither side is held in one task or broadcast.
     """
-    changes = F.broadcast(thresholds.groupBy().agg(F.array_sort(F.collect_list(F.struct("since", "min_count"))).alias("_changes")))
-    past = F.filter("_changes", lambda c: c["since"] <= F.col("batch_time"))
-    return batches.crossJoin(changes).withColumn("min_count", F.get(past, F.size(past) - 1)["min_count"]).drop("_changes")
+    change = F.col("_change")
+    both = thresholds.select(F.col("since").alias("_time"), F.struct(F.lit(1).alias("is"), "min_count").alias("_change"), F.lit(None).cast(batches.schema.simpleString()).alias("_row")).unionByName(
+        batches.select(F.col("batch_time").alias("_time"), F.lit(None).cast("struct<is:int,min_count:" + thresholds.schema["min_count"].dataType.simpleString() + ">").alias("_change"), F.struct(*batches.columns).alias("_row")))
+    placed = cut(both.repartitionByRange("_time").withColumn("_part", F.spark_partition_id()))
+    ends, carried, last = placed.groupBy("_part").agg(F.max_by(change, F.when(change.isNotNull(), F.struct("_time", change["min_count"]))).alias("last")).orderBy("_part").collect(), [], None
+    for row in ends:  # one for each range
+        carried.append((row["_part"], last))
+        last = row["last"]["min_count"] if row["last"] else last
+    spark, kind = batches.sparkSession, thresholds.schema["min_count"].dataType.simpleString()
+    before = F.broadcast(spark.createDataFrame(carried, f"_part int, _carried {kind}"))
+    upto = Window.partitionBy("_part").orderBy(F.col("_time"), change["min_count"].asc_nulls_last()).rangeBetween(Window.unboundedPreceding, Window.currentRow)
+    seen = F.last(change["min_count"], ignorenulls=True).over(upto)
+    return placed.withColumn("_seen", seen).join(before, "_part").where("_row is not null").select("_row.*", F.coalesce("_seen", "_carried").alias("min_count"))
 
 
 def approx_items(db: DataFrame, error: float = 0.02) -> DataFrame:

@@ -14,7 +14,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import counting
+from ..functions.session import bounded
+from ..operators import counting, kernels
 from .miners import Prepared, mine_prefix_tree, prepare
 from .result import RESULT, LevelCount, MiningResult, Timings, from_arrays, named
 
@@ -80,6 +81,39 @@ def scan_count(spark: SparkSession, lists: DataFrame, candidates: np.ndarray, wi
     return counting.summed(lists.select("ids").mapInArrow(run, "block int, counts binary"), size)
 
 
+def list_pairs(flat: np.ndarray, ends: np.ndarray):
+    """(left, right, list) of the pairs of items of lists that lie one after the other, by their distance in the list."""
+    owner = np.repeat(np.arange(len(ends) - 1), np.diff(ends))
+    last, at, step = np.repeat(ends[1:], np.diff(ends)), np.arange(len(flat)), 1
+    while len(at := at[at + step < last[at]]):
+        yield flat[at], flat[at + step], owner[at]
+        step += 1
+
+
+def scan_pairs(lists: DataFrame, m: int, count: int, most: int = counting.PAIR_BLOCK) -> tuple[np.ndarray, np.ndarray]:
+    """(pairs, supports) of the frequent ones: each scan counts the pairs of a range of first items in a triangular array, so that any number of items will do."""
+    found = [(np.empty((0, 2), np.int32), np.empty(0, np.int64))]
+    for start, stop in kernels.pair_ranges(m, most):
+        starts = np.concatenate([[0], np.cumsum(m - 1 - np.arange(start, stop))])
+
+        def run(batches, start=start, stop=stop, starts=starts):
+            total = np.zeros(starts[-1], np.int64)
+            for batch in batches:
+                column = batch.column("ids")
+                flat, ends = column.flatten().to_numpy(), column.offsets.to_numpy() - column.offsets[0].as_py()
+                for left, right, _ in list_pairs(flat, ends):
+                    own = (left >= start) & (left < stop)
+                    np.add.at(total, starts[left[own] - start] + right[own] - left[own] - 1, 1)
+            at = np.flatnonzero(total)
+            if len(at):
+                yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], ["at", "n"])
+
+        kept = lists.select("ids").mapInArrow(run, "at bigint, n bigint").groupBy("at").agg(F.sum("n").alias("n")).where(F.col("n") >= count).orderBy("at").toPandas()
+        at = kept["at"].to_numpy(np.int64)
+        found.append((kernels.pair_ids(at, m, start), kept["n"].to_numpy(np.int64)))
+    return np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found])
+
+
 def mine_horizontal_scan(db: DataFrame, min_support=None, min_count: int | None = None, partitions: int | None = None, relational: bool = False, **options) -> MiningResult:
     """Every level scans all transactions. ``partitions=1`` is the serial form; ``relational`` joins candidates to transactions instead of walking a tree."""
     ready = options.pop("ready", None) or prepare(db, min_support, min_count, options.pop("n_transactions", None))
@@ -139,6 +173,18 @@ class TransactionTrie:
         return out
 
 
+def path_pairs(lists: list[tuple[tuple[int, ...], int]], m: int, count: int) -> tuple[np.ndarray, np.ndarray]:
+    """(pairs in order, supports) of the frequent ones among merged transactions (items, times)."""
+    flat = np.array([i for ids, _ in lists for i in ids], np.int64)
+    ends, times = np.cumsum([0, *(len(ids) for ids, _ in lists)]), np.array([t for _, t in lists], np.int64)
+    keys, sums = np.empty(0, np.int64), np.empty(0, np.int64)
+    for left, right, owner in list_pairs(flat, ends):
+        keys, at = np.unique(np.append(keys, left * m + right), return_inverse=True)
+        sums = np.bincount(at, np.append(sums, times[owner]), len(keys)).astype(np.int64)
+    keys, sums = keys[sums >= count], sums[sums >= count]
+    return np.stack([keys // m, keys % m], axis=1).astype(np.int32), sums
+
+
 def mine_transaction_trie(db: DataFrame, min_support=None, min_count: int | None = None, max_k: int | None = None, ready: Prepared | None = None) -> MiningResult:
     """One task: candidates in a trie, transactions in a trie, counted together. Equal transactions are merged before, in Spark."""
     ready, times = ready or prepare(db, min_support, min_count), Timings()
@@ -152,13 +198,18 @@ def mine_transaction_trie(db: DataFrame, min_support=None, min_count: int | None
         trie, tree, k = TransactionTrie(lists), PrefixTree.from_items(m), 2
         yield level(1, tree.rows[0], supports, m, m)
         while m and (max_k is None or k <= max_k):
-            batch = tree.candidates()
-            counts = trie.count(batch.items)
-            good = batch.settle(counts, count)
-            yield level(k, batch.items[good], counts[good], batch.joined, batch.size)
-            if not len(good):
+            if k == 2:  # the pairs on the trie's paths, without a list of all pairs
+                items, counts = path_pairs(lists, m, count)
+                yield level(k, items, counts, m * (m - 1) // 2, m * (m - 1) // 2)
+            else:
+                batch = tree.candidates()
+                counts = trie.count(batch.items)
+                good = batch.settle(counts, count)
+                items = batch.items[good]
+                yield level(k, items, counts[good], batch.joined, batch.size)
+            if not len(items):
                 break
-            tree.grow(batch.items[good])
+            tree.grow(items)
             k += 1
 
     def level(k, items, counts, joined, size):
@@ -194,10 +245,8 @@ def mine_pattern_growth(db: DataFrame, min_support=None, min_count: int | None =
 def grouped_growth(ready: Prepared, groups: int) -> DataFrame:
     """(items, support): items are dealt to groups by their rank in falling support; each group gets the prefixes that end in its items and grows alone."""
     order = np.argsort(-ready.supports, kind="stable")
-    rank = np.empty(ready.m, np.int64)
-    rank[order] = np.arange(ready.m)
-    ranks = F.transform("ids", lambda i: F.get(F.lit(rank.tolist()), i).cast("int"))
-    ranked = ready.lists.select(F.array_sort(ranks).alias("path"))
+    ranks = ready.pairs.sparkSession.createDataFrame(pa.table({"item_id": pa.array(order, pa.int32()), "rank": pa.array(np.arange(ready.m), pa.int32())}))
+    ranked = ready.pairs.join(bounded(ranks, ready.m, 8), "item_id").groupBy("tid").agg(F.array_sort(F.collect_list("rank")).alias("path")).select("path")
     last = F.transform("path", lambda r, i: F.struct((r % groups).alias("group"), i.alias("at")))
     # The longest prefix for each group: up to the last of its items.
     cuts = F.map_from_entries(F.transform(F.array_distinct(F.transform("path", lambda r: r % groups)), lambda g: F.struct(g, F.array_max(F.transform(F.filter(last, lambda s: s["group"] == g), lambda s: s["at"])))))

@@ -2,26 +2,28 @@
 
 Both loop over levels: candidates from the last level, counts from the store, the
 frequent ones kept. ``mine_prefix_tree`` holds itemsets in a tree on the driver;
-``mine_bitmap_itemsets`` holds them as bitmaps in tables and brings only counts
-of rows and the arrays to be shipped through the driver, part by part.
+``mine_bitmap_itemsets`` holds them as bitmaps: a level of a bounded size as sorted
+rows that are joined, united and searched in memory, a larger one as a table, of
+which only packed parts that are broadcast pass the driver.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+import time
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.measures import threshold
+from ..functions.measures import row_bytes, threshold
 from ..functions.session import bounded, cut
 from ..operators import candidates as C
 from ..operators import counting, kernels, layout
 from ..operators.prefix_tree import PrefixTree
 from .planner import TREE_CANDIDATES, Stats, choose_carry, pair_strategy
-from .result import RESULT, LevelCount, MiningResult, Timings, from_arrays, named
+from .result import RESULT, SEPARATOR, LevelCount, MiningResult, Timings, from_arrays, named
 
 
 @dataclass
@@ -51,6 +53,8 @@ def prepare(db: DataFrame, min_support=None, min_count: int | None = None, n_tra
     count = threshold(n, min_support, min_count)
     dictionary = layout.frequent_items(db, count).persist()
     rows = dictionary.orderBy("item_id").collect()  # the frequent items, which the tree's first level is
+    if any(SEPARATOR in r["item"] for r in rows):
+        raise ValueError(f"an item contains {SEPARATOR}, which joins the items of a set; see builders.escape_items")
     pairs = layout.encode(db, dictionary, len(rows)).persist()
     lists = layout.encoded_lists(pairs).persist()
     size = F.size("ids").cast("long")
@@ -58,20 +62,24 @@ def prepare(db: DataFrame, min_support=None, min_count: int | None = None, n_tra
     return Prepared(dictionary, [r["item"] for r in rows], np.array([r["support"] for r in rows], np.int64), pairs, lists, n, count, Stats(n, len(rows), total, int(pair_rows)))
 
 
-def vertical_pairs(ready: Prepared, store: layout.BitmapStore, counter: str):
+def vertical_pairs(ready: Prepared, store: layout.BitmapStore, counter: str, work: counting.Work | None = None):
     """(pairs, supports) of the frequent ones, range by range, so that counts of a bounded size are held at once."""
     for start, stop in kernels.pair_ranges(ready.m, counting.PAIR_BLOCK):
-        counts = counting.pair_counts(store, counter, start, stop)
+        counts = counting.pair_counts(store, counter, start, stop, work)
         at = np.flatnonzero(counts >= ready.count)
         yield kernels.pair_ids(at, ready.m, start), counts[at]
 
 
-def frequent_pairs(ready: Prepared, store: layout.BitmapStore | None, strategy: str, counter: str) -> tuple[np.ndarray, np.ndarray]:
+def frequent_pairs(ready: Prepared, store: layout.BitmapStore | None, strategy: str, counter: str, work: counting.Work | None = None) -> tuple[np.ndarray, np.ndarray]:
     """(pairs in order, supports). Vertically all pairs are counted in the segments; horizontally the transactions make their own."""
     if (pair_strategy(ready.stats) if strategy == "auto" else strategy) == "vertical":
-        found = [(np.empty((0, 2), np.int32), np.empty(0, np.int64)), *vertical_pairs(ready, store, counter)]
+        found = [(np.empty((0, 2), np.int32), np.empty(0, np.int64)), *vertical_pairs(ready, store, counter, work)]
         return np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found])
-    rows = counting.pair_supports(ready.lists, ready.count).orderBy("left", "right").toPandas()
+    return collected_pairs(counting.pair_supports(ready.lists, ready.count))
+
+
+def collected_pairs(pairs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    rows = pairs.select("left", "right", "support").orderBy("left", "right").toPandas()
     return rows[["left", "right"]].to_numpy(np.int32).reshape(-1, 2), rows["support"].to_numpy(np.int64)
 
 
@@ -99,32 +107,36 @@ def check_size(candidates: int, most: int | None) -> None:
 
 def mine_prefix_tree(
     db: DataFrame, min_support=None, min_count: int | None = None, counter: str = "popcount", prune: str = "tree_walk", carry: str = "auto", pair_strategy: str = "auto",
-    segment_bits: int | None = None, encoding: str = "dense", max_k: int | None = None, max_candidates: int | None = TREE_CANDIDATES, n_transactions: int | None = None, ready: Prepared | None = None,
+    segment_bits: int | None = None, encoding: str = "dense", max_k: int | None = None, max_candidates: int | None = TREE_CANDIDATES, n_transactions: int | None = None, ready: Prepared | None = None, store: layout.BitmapStore | None = None,
 ) -> MiningResult:
     """Tree on the driver, counting on the executors.
 
     ``counter``: ``table16`` or ``popcount`` for the Arrow kernels, ``codegen`` for word rows joined in generated code (the host-counting variant),
     ``sql_bitmap`` for Spark's bitmap functions, ``scan`` for the path walk over horizontal lists, ``join`` for the relational scan.
     """
-    spark, times, sent = db.sparkSession, Timings(), {"broadcast_bytes": 0, "rows_collected": 0}
-    own = ready is None
+    spark, times, work, sent = db.sparkSession, Timings(), counting.Work(), {"broadcast_bytes": 0, "rows_collected": 0}
+    own, kept = ready is None, store
     with times.spent("conversion"):
         ready = ready or prepare(db, min_support, min_count, n_transactions)
         kernel = counter in kernels.COUNTERS
-        store = None
-        if kernel or counter == "codegen":
-            store = layout.build_bitmap(ready.pairs, ready.m, ready.n, segment_bits, encoding).persist()
+        if store is None and (kernel or counter == "codegen"):
+            store = layout.build_bitmap(ready.pairs, ready.m, ready.n, segment_bits, encoding, ready.stats.pairs).persist()
             store.frame.count()
         backend = None if kernel else Backend(spark, ready, store, counter)
     with times.spent("total"):
-        levels = [(np.arange(ready.m, dtype=np.int32)[:, None], ready.supports)] if ready.m else []
-        counters = [LevelCount(1, ready.m, ready.m, ready.m)] if ready.m else []
+        first = np.flatnonzero(ready.supports >= ready.count).astype(np.int32)  # all, unless a store of a lower threshold was kept
+        levels = [(first[:, None], ready.supports[first])] if len(first) else []
+        counters = [LevelCount(1, len(first), len(first), len(first))] if len(first) else []
         tree, k, base = PrefixTree.from_items(ready.m), 2, store
-        while ready.m and len(levels[-1][0]) > 1 and (max_k is None or k <= max_k):
-            if k == 2 and counter != "join" and counter != "sql_bitmap" and counter != "scan":
-                joined = size = ready.m * (ready.m - 1) // 2
-                with times.spent("counting"):
-                    items, supports = frequent_pairs(ready, store, pair_strategy if kernel else "horizontal", counter if kernel else "popcount")
+        while levels and len(levels[-1][0]) > 1 and (max_k is None or k <= max_k):
+            if k == 2 and counter not in ("join", "sql_bitmap"):
+                joined = size = len(first) * (len(first) - 1) // 2
+                if kernel:
+                    with times.counted(work):
+                        items, supports = frequent_pairs(ready, store, pair_strategy, counter, work)
+                else:
+                    with times.spent("counting"):
+                        items, supports = backend.pairs()
                 left, right = items[:, 0], items[:, 1]
             else:
                 with times.spent("candidate"):
@@ -136,13 +148,13 @@ def mine_prefix_tree(
                     break
                 sent["broadcast_bytes"] += batch.items.nbytes
                 sent["rows_collected"] += size
-                with times.spent("counting"):
-                    if not kernel:
+                if not kernel:
+                    with times.spent("counting"):
                         counts = backend.count(batch)
-                    elif base is not store:
-                        counts = counting.count_candidates(spark, base, np.stack([batch.left, batch.right], axis=1).astype(np.int32), counter)
-                    else:
-                        counts = counting.count_candidates(spark, store, batch.items, counter)
+                else:
+                    with times.counted(work):
+                        rows = batch.items if base is store else np.stack([batch.left, batch.right], axis=1).astype(np.int32)
+                        counts = counting.count_candidates(spark, base, rows, counter, work)
                 with times.spent("transfer"):
                     good = batch.settle(counts, ready.count)
                 items, supports, left, right = batch.items[good], counts[good], batch.left[good], batch.right[good]
@@ -152,7 +164,7 @@ def mine_prefix_tree(
             levels.append((items, supports))
             with times.spent("candidate"):
                 tree.grow(items)
-            if kernel and k >= 2 and (carry == "tranlist" or carry == "auto" and k >= 3 and choose_carry(len(items), 1 << 8) == "tranlist" and len(items) > 4096):
+            if kernel and k >= 2 and (carry == "tranlist" or carry == "auto" and k >= 3 and choose_carry(len(items), base.words) == "tranlist" and len(items) > 4096):
                 with times.spent("counting"):
                     following = counting.advance(spark, base if base is not store or k == 2 else counting_base(spark, store, levels[-2][0]), left, right).persist()
                     following.frame.count()
@@ -162,10 +174,11 @@ def mine_prefix_tree(
             if backend:
                 backend.keep(left, right, len(items))
             k += 1
-    for held in {id(x): x for x in (store, base) if x is not None}.values():
+    for held in {id(x): x for x in (store, base) if x is not None and x is not kept}.values():
         held.release()
     if own:
         ready.release()
+    sent["received_bytes"] = work.received
     return MiningResult(from_arrays(spark, levels, ready.names), counters, times, ready.n, ready.count, sent)
 
 
@@ -195,7 +208,7 @@ def and_items(spark: SparkSession, rows: layout.BitmapStore, store: layout.Bitma
                 held = np.flatnonzero(made.any(1))
                 yield layout.store_batch([layout.packed(row["segment"], row["n"], row["words"], held, made[held])])
 
-    return layout.BitmapStore(both.mapInArrow(run, layout.STORE), size, store.n)
+    return layout.BitmapStore(both.mapInArrow(run, layout.STORE), size, store.n, store.words)
 
 
 class Backend:
@@ -210,6 +223,14 @@ class Backend:
         elif kind not in ("scan", "join"):
             raise ValueError(f"no counter is named {kind}")
 
+    def pairs(self) -> tuple[np.ndarray, np.ndarray]:
+        """The frequent pairs, by the counting of the other levels: pairs have no list of candidates."""
+        if self.kind == "scan":
+            from .baselines import scan_pairs
+
+            return scan_pairs(self.ready.lists, self.ready.m, self.ready.count)
+        return collected_pairs(counting.count_pairs_codegen(self.words).where(F.col("support") >= self.ready.count))
+
     def count(self, batch) -> np.ndarray:
         if self.kind == "scan":
             from .baselines import scan_count
@@ -237,76 +258,153 @@ class Backend:
             self.words = cut(counting.advance_codegen(self.words, bounded(rows, size, 24)))
 
 
+#: Bytes of a level's itemset bitmaps, and of its candidates, that the bitmap miner handles in memory.
+LOCAL_BYTES = 64 << 20
+
+
 def mine_bitmap_itemsets(
-    db: DataFrame, min_support=None, min_count: int | None = None, counter: str = "popcount", join: str = "bitmap", prune: str = "semi_join", pair_strategy: str = "auto",
+    db: DataFrame, min_support=None, min_count: int | None = None, counter: str = "popcount", join: str = "auto", prune: str = "auto", pair_strategy: str = "auto",
     segment_bits: int | None = None, encoding: str = "dense", max_k: int | None = None, max_candidates: int | None = None, n_transactions: int | None = None, ready: Prepared | None = None,
 ) -> MiningResult:
-    """Itemsets as bitmaps in tables: joined on the prefix bitmap, pruned by a semi-join, counted part by part."""
-    spark, times, sent = db.sparkSession, Timings(), {"broadcast_bytes": 0, "rows_collected": 0}
+    """Itemsets as bitmaps, joined on the prefix bitmap and united by OR.
+
+    ``join="auto"`` keeps a level whose bitmaps and joins fit LOCAL_BYTES as sorted rows in memory, pruned by binary search among them; larger ones, and all if
+    ``join`` is ``bitmap``, ``equi`` or ``sorted_run``, are tables: pruned by ``semi_join`` or ``binary_search``, counted and filtered on the executors.
+    """
+    spark, times, work, sent = db.sparkSession, Timings(), counting.Work(), {"broadcast_bytes": 0, "rows_collected": 0}
     own = ready is None
     with times.spent("conversion"):
         ready = ready or prepare(db, min_support, min_count, n_transactions)
-        store = layout.build_bitmap(ready.pairs, ready.m, ready.n, segment_bits, encoding).persist()
+        store = layout.build_bitmap(ready.pairs, ready.m, ready.n, segment_bits, encoding, ready.stats.pairs).persist()
         store.frame.count()
     with times.spent("total"):
-        found = ready.dictionary.select(F.array("item_id").alias("items"), "support")
+        local, tables = [(np.arange(ready.m, dtype=np.int32)[:, None], ready.supports)], []
         counters, k = [LevelCount(1, ready.m, ready.m, ready.m)] if ready.m else [], 2
-        frequent = ready.m
-        level = None
+        frequent, level = ready.m, None  # a LocalLevel or a table
         while frequent > 1 and (max_k is None or k <= max_k):
             if k == 2:
                 joined = size = ready.m * (ready.m - 1) // 2
-                with times.spent("counting"):
-                    kept = cut(pair_level(ready, store, pair_strategy, counter))
+                with times.counted(work):
+                    if join == "auto":
+                        items, supports = frequent_pairs(ready, store, pair_strategy, counter, work)
+                    else:
+                        kept = cut(pair_level(ready, store, pair_strategy, counter))
+            elif isinstance(level, C.LocalLevel):
+                with times.spent("candidate"):
+                    cands, joined = level.candidates(prune != "none")
+                    size = len(cands)
+                check_size(size, max_candidates)
+                sent["broadcast_bytes"] += cands.nbytes
+                with times.counted(work):
+                    counts = counting.count_candidates(spark, store, cands, counter, work)
+                    items, supports = cands[counts >= ready.count], counts[counts >= ready.count]
             else:
                 with times.spent("candidate"):
-                    rows = C.join_bitmaps(level) if join == "bitmap" else C.join_sorted_run(level) if join == "sorted_run" else C.join_equi(level)
-                    rows = cut(rows.select("items").withColumn("cand_id", F.monotonically_increasing_id()))
-                    joined = rows.count()
-                    if prune == "semi_join":
-                        rows = cut(C.prune_semi_join(rows, level))
-                    elif prune == "binary_search":
-                        known = np.array([r[0] for r in level.select("items").collect()], np.int32)  # this variant holds the level in each task
-                        rows = cut(C.prune_binary_search(rows, known[np.lexsort(known.T[::-1])], ready.m))
-                    size = rows.count()
+                    joined, blocks, size, biggest = table_candidates(level, "bitmap" if join == "auto" else join, prune, k, ready.m)
                 check_size(size, max_candidates)
-                if not size:
-                    counters.append(LevelCount(k, joined, 0, 0))
-                    break
-
-                def survivors(rows=rows, k=k):
-                    for table in shipments(rows, k):  # candidates leave for the bit rows in arrays of a bounded size
-                        sent["broadcast_bytes"] += table.nbytes
-                        counts = counting.count_candidates(spark, store, table, counter)
-                        yield table[counts >= ready.count], counts[counts >= ready.count]
-
-                with times.spent("counting"):
-                    kept = united(spark, survivors())
+                with times.counted(work):
+                    kept = count_blocks(spark, store, blocks, biggest, k, counter, ready.count, sent, work) if size else None
+            if k > 2 and not size:
+                counters.append(LevelCount(k, joined, 0, 0))
+                break
             with times.spent("transfer"):
-                level = cut(kept.withColumn("bits", C.item_bits(F.col("items"), ready.m)).withColumn("row_id", F.monotonically_increasing_id()))
-                frequent = level.count()
+                if k == 2 and join == "auto" or isinstance(level, C.LocalLevel):
+                    frequent = len(items)
+                    local.append((items, supports))
+                    level = next_level(spark, items, supports, ready.m)
+                else:
+                    level = cut(with_bits(kept, ready.m))
+                    frequent = level.count()
+                    tables.append(level.select("items", "support"))
             counters.append(LevelCount(k, joined, size, frequent))
-            if not frequent:
-                break
-            found = found.unionByName(level.select("items", "support"))
             k += 1
     store.release()
-    if own:
+    sent["received_bytes"] = work.received
+    frame = from_arrays(spark, [x for x in local if len(x[0])], ready.names)
+    for held in tables:
+        frame = frame.unionByName(named(held, ready.dictionary, ready.names))
+    if own and not tables:
         ready.release()
-    frame = named(found, ready.dictionary, ready.names)
     return MiningResult(frame if counters else spark.createDataFrame([], RESULT), counters, times, ready.n, ready.count, sent)
 
 
-def shipments(rows: DataFrame, k: int):
-    """The items of a candidate table as arrays of at most SHIP_BYTES."""
-    most, held = max(1, counting.SHIP_BYTES // (4 * k)), []
-    for row in rows.select("items").toLocalIterator(prefetchPartitions=True):
-        held.append(row[0])
-        if len(held) == most:
-            yield np.array(held, np.int32)
-            held = []
-    if held:
-        yield np.array(held, np.int32)
+def with_bits(level: DataFrame, m: int) -> DataFrame:
+    return level.withColumn("bits", C.item_bits(F.col("items"), m)).withColumn("row_id", F.monotonically_increasing_id())
+
+
+def next_level(spark: SparkSession, items: np.ndarray, supports: np.ndarray, m: int):
+    """A LocalLevel if the bitmaps of the itemsets and of their joins fit, else a table."""
+    run = np.flatnonzero(np.append(True, (items[1:, :-1] != items[:-1, :-1]).any(1))) if len(items) else np.empty(0, int)
+    sizes = np.diff(np.append(run, len(items)))
+    if (len(items) + int((sizes * (sizes - 1) // 2).sum())) * row_bytes(m) <= LOCAL_BYTES:
+        return C.LocalLevel(items, m)
+    return cut(with_bits(from_items(spark, items, supports), m))
+
+
+def table_candidates(level: DataFrame, join: str, prune: str, k: int, m: int) -> tuple[int, DataFrame, int, int]:
+    """(joins, packed blocks of candidates, candidates, bytes of the blocks): joined, pruned and packed on the executors."""
+    rows = {"bitmap": C.join_bitmaps, "sorted_run": C.join_sorted_run, "equi": C.join_equi}[join](level)
+    rows = cut(rows.select("items").withColumn("cand_id", F.monotonically_increasing_id()))
+    joined = rows.count()
+    if prune == "binary_search":
+        known = np.array([r[0] for r in level.select("items").collect()], np.int32)  # this variant holds the level in each task
+        rows = C.prune_binary_search(rows, known[np.lexsort(known.T[::-1])], m)
+    elif prune != "none":
+        rows = C.prune_semi_join(rows, level)
+    blocks = cut(rows.select("items").mapInArrow(lambda it: packed_blocks(it, k), "n bigint, packed binary").withColumn("block", F.monotonically_increasing_id()))
+    size = blocks.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    return joined, blocks, size, size * 4 * k
+
+
+def packed_blocks(batches, k: int):
+    """Itemsets as binary blocks of at most COUNT_BLOCK of them."""
+    for batch in batches:
+        for at in range(0, len(batch), counting.COUNT_BLOCK):
+            items = batch.column("items").slice(at, counting.COUNT_BLOCK).flatten().to_numpy().astype(np.int32)
+            yield pa.RecordBatch.from_arrays([pa.array([len(items) // k]), pa.array([items.tobytes()], pa.binary())], ["n", "packed"])
+
+
+def count_blocks(spark: SparkSession, store: layout.BitmapStore, blocks: DataFrame, size: int, k: int, counter: str, count: int, sent: dict, work: counting.Work) -> DataFrame:
+    """(items, support) of the frequent candidates. Blocks leave for the bit rows in parts of SHIP_BYTES; their counts meet the blocks again on the executors."""
+    parts, frame = max(1, -(-size // counting.SHIP_BYTES)), None
+    for i in range(parts):
+        own = blocks.where(F.pmod(F.xxhash64("block"), F.lit(parts)) == i)
+        held = own.select("block", "packed").collect()  # as a whole broadcast of SHIP_BYTES, about
+        if not held:
+            continue
+        names = np.array([r["block"] for r in held], np.int64)
+        arrays = [np.frombuffer(bytes(r["packed"]), np.int32).reshape(-1, k) for r in held]
+        sent["broadcast_bytes"] += sum(a.nbytes for a in arrays)
+        shipped, rows = spark.sparkContext.broadcast((names, arrays)), store.rows
+
+        def run(batches, shipped=shipped, rows=rows):
+            names, arrays = shipped.value
+            totals, start = [np.zeros(len(a), np.int64) for a in arrays], time.perf_counter_ns()
+            for batch in batches:
+                for j in range(len(batch)):
+                    matrix = kernels.full_matrix(*layout.unpack(batch.slice(j, 1).to_pylist()[0]), rows)
+                    for total, items in zip(totals, arrays, strict=True):
+                        total += kernels.count_itemsets(matrix, items, kernels.counter(counter))
+            for name, total in zip([counting.CLOCK, *names.tolist()], [np.array([time.perf_counter_ns() - start]), *totals], strict=True):
+                yield pa.RecordBatch.from_arrays([pa.array([name], pa.int64()), pa.array([total.astype(np.int64).tobytes()], pa.binary())], ["block", "counts"])
+
+        counted = cut(counting.totals(store.frame.mapInArrow(run, "block bigint, counts binary")))
+        clock = counted.where(F.col("block") == counting.CLOCK).first()
+        work.kernel += np.frombuffer(bytes(clock["counts"]), np.int64)[0] / 1e9 if clock else 0.0
+        met = own.join(counted, "block").select("packed", "counts")
+        part = cut(met.mapInArrow(lambda it: survivors(it, k, count), "items array<int>, support bigint"))
+        frame = part if frame is None else frame.unionByName(part)
+        shipped.unpersist()
+    return frame
+
+
+def survivors(batches, k: int, count: int):
+    """The frequent itemsets of packed blocks beside their counts."""
+    for batch in batches:
+        for packed, counts in zip(batch.column("packed").to_pylist(), batch.column("counts").to_pylist(), strict=True):
+            items, supports = np.frombuffer(packed, np.int32).reshape(-1, k), np.frombuffer(counts, np.int64)
+            good = supports >= count
+            yield pa.RecordBatch.from_arrays([lists_of(items[good]), pa.array(supports[good])], ["items", "support"])
 
 
 def from_items(spark: SparkSession, items: np.ndarray, supports: np.ndarray) -> DataFrame:
@@ -329,10 +427,39 @@ def mine(db: DataFrame, min_support=None, min_count: int | None = None, miner: s
 
 
 def refine(result: DataFrame, count: int) -> DataFrame:
-    """A result at a higher threshold: a filter. A lower one needs the store; see ``lower``."""
+    """A result at a higher threshold: a filter. A lower one needs a store; see ``keep`` and ``lower``."""
     return result.where(F.col("support") >= count)
 
 
-def lower(db: DataFrame, ready: Prepared, min_count: int, **options) -> MiningResult:
-    """The result at a lower threshold, with the number of transactions already known."""
-    return mine_prefix_tree(db, min_count=min_count, n_transactions=ready.n, **options)
+@dataclass
+class Kept:
+    """A store that is kept at its lowest threshold, for mining at that one and all above it without conversion."""
+
+    db: DataFrame
+    ready: Prepared
+    store: layout.BitmapStore
+
+    def mine(self, min_support=None, min_count: int | None = None, **options) -> MiningResult:
+        count = threshold(self.ready.n, min_support, min_count)
+        if count < self.ready.count:
+            raise ValueError(f"the store was kept for {self.ready.count} transactions and more; see lower")
+        return mine_prefix_tree(self.db, ready=replace(self.ready, count=count), store=self.store, **options)
+
+    def release(self) -> None:
+        self.ready.release()
+        self.store.release()
+
+
+def keep(db: DataFrame, min_support=None, min_count: int | None = None, n_transactions: int | None = None, encoding: str = "dense") -> Kept:
+    """Converts once for all thresholds from this one on."""
+    ready = prepare(db, min_support, min_count, n_transactions)
+    store = layout.build_bitmap(ready.pairs, ready.m, ready.n, None, encoding, ready.stats.pairs).persist()
+    store.frame.count()
+    return Kept(db, ready, store)
+
+
+def lower(kept: Kept, min_count: int, **options) -> MiningResult:
+    """The result at another threshold: from the kept store where it reaches that low, else with a new one, but the number of transactions is known."""
+    if min_count >= kept.ready.count:
+        return kept.mine(min_count=min_count, **options)
+    return mine_prefix_tree(kept.db, min_count=min_count, n_transactions=kept.ready.n, **options)

@@ -13,6 +13,8 @@ from pyspark.sql import functions as F
 
 RESULT = "k int, itemset string, support bigint"
 SEPARATOR = "|"
+#: Names that a plan may hold as a literal.
+LITERAL_NAMES = 256
 
 
 @dataclass
@@ -33,6 +35,17 @@ class Timings:
         finally:
             setattr(self, part, getattr(self, part) + time.perf_counter() - start)
 
+    @contextmanager
+    def counted(self, work):
+        """Of the time inside, what the busiest task's kernels took is counting; the rest is sending, waiting and collecting."""
+        start, before = time.perf_counter(), work.kernel
+        try:
+            yield
+        finally:
+            wall = time.perf_counter() - start
+            kernel = min(wall, work.kernel - before)
+            self.counting, self.transfer = self.counting + kernel, self.transfer + wall - kernel
+
     @property
     def counting_share(self) -> float:
         return self.counting / self.total if self.total else 0.0
@@ -55,7 +68,7 @@ class MiningResult:
     timings: Timings
     n: int
     count: int
-    sent: dict[str, int] = field(default_factory=lambda: {"broadcast_bytes": 0, "rows_collected": 0})
+    sent: dict[str, int] = field(default_factory=lambda: {"broadcast_bytes": 0, "received_bytes": 0, "rows_collected": 0})
 
     def level_counts(self, spark: SparkSession) -> DataFrame:
         rows = [(c.k, c.joined, c.candidates, c.frequent) for c in self.counters]
@@ -63,8 +76,8 @@ class MiningResult:
 
 
 def named(levels: DataFrame, dictionary: DataFrame, names: list[str] | None = None) -> DataFrame:
-    """(k, itemset, support) of (items, support). With the names at hand they are a literal; else each item meets the dictionary."""
-    if names is not None:
+    """(k, itemset, support) of (items, support). A few names are a literal; else each item meets the dictionary."""
+    if names is not None and len(names) <= LITERAL_NAMES:
         array = F.lit(names) if names else F.array().cast("array<string>")
         label = F.array_join(F.transform("items", lambda i: F.get(array, i)), SEPARATOR)
         return levels.select(F.size("items").cast("int").alias("k"), label.alias("itemset"), F.col("support").cast("long").alias("support"))

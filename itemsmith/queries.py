@@ -185,9 +185,9 @@ for _db in DATABASES:
     add_mining("mine_hscan", baselines.mine_horizontal_scan, _db, BASELINE_SUPPORT[_db])
     add_mining("mine_fpgrowth", baselines.mine_pattern_growth, _db, BASELINE_SUPPORT[_db])
     add_mining("mine_fpgrowth_grouped", baselines.mine_pattern_growth, _db, BASELINE_SUPPORT[_db], impl="grouped")
-for _db in ("order_brands", "order_profile", "order_parts", "customer_parts", "hour_users", "embedding_signs"):
+for _db in DATABASES:
     add_mining("mine_tree_host", miners.mine_prefix_tree, _db, BASELINE_SUPPORT[_db], counter="codegen")
-for _db in ("order_brands", "order_profile", "customer_part_names", "embedding_signs", "hour_users", "doc_words"):
+for _db in DATABASES:
     add_mining("mine_ttrie", baselines.mine_transaction_trie, _db, BASELINE_SUPPORT[_db])
 add_mining("mine_tree_table16", miners.mine_prefix_tree, "customer_part_names", "0.10", counter="table16")
 add_mining("mine_tree_tranlist", miners.mine_prefix_tree, "customer_part_names", "0.10", carry="tranlist")
@@ -201,6 +201,12 @@ add_mining("mine_hscan_serial", baselines.mine_horizontal_scan, "order_brands",
 add_mining("mine_bitmap_sorted_run", miners.mine_bitmap_itemsets, "order_profile", "0.01", join="sorted_run")
 add_mining("mine_bitmap_equi_join", miners.mine_bitmap_itemsets, "order_profile", "0.01", join="equi")
 add_mining("mine_bitmap_binary_search", miners.mine_bitmap_itemsets, "order_profile", "0.01", prune="binary_search")
+add_mining("mine_bitmap_tables", miners.mine_bitmap_itemsets, "order_brands", "0.001", join="bitmap")
+add_mining("mine_bitmap_tables", miners.mine_bitmap_itemsets, "customer_part_names", "0.20", join="bitmap")
+add_mining("mine_bitmap_vertical_pairs", miners.mine_bitmap_itemsets, "order_parts", "0.0001", pair_strategy="vertical")
+add_mining("mine_bitmap_vertical_pairs", miners.mine_bitmap_itemsets, "customer_parts", "0.003", pair_strategy="vertical")
+add_mining("mine_tree_vertical_pairs", miners.mine_prefix_tree, "customer_parts", "0.003", pair_strategy="vertical")
+add_mining("mine_tree_deep", miners.mine_prefix_tree, "doc_words", "0.30")
 add_mining("mine_auto", miners.mine, "order_profile", "0.01")
 add_mining("mine_auto", miners.mine, "order_parts", "0.0001")
 
@@ -231,8 +237,23 @@ def level_counts(db: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     return miners.mine_prefix_tree(DATABASES[db](spark, sf_dir), SUPPORT[db]).level_counts(spark)
 
 
+def level_counts_sql(db: str, support: str) -> str:
+    """Joins of equal prefixes, candidates whose subsets are all frequent, and frequent sets, for each level; one level more than there are itemsets."""
+    return mining_sql(db, support, """, cut_up as (select k, itemset, string_split(itemset, '|') as items from res),
+ends as (select k, itemset, items, array_to_string(items[1 : k - 1], '|') as prefix, items[k] as last from cut_up),
+pairs as (select a.k + 1 as k, list_append(a.items, b.last) as items from ends a join ends b on a.k = b.k and a.prefix = b.prefix and a.last < b.last),
+numbered as (select row_number() over () as no, k, items from pairs where k > 2),
+missing as (select distinct no from (select no, k, array_to_string(list_filter(items, lambda x, i: i <> drop_at), '|') as subset from (select no, k, items, unnest(range(1, k - 1)) as drop_at from numbered)) s
+  where not exists (select 1 from res r where r.k = s.k - 1 and r.itemset = s.subset)),
+joined as (select k, count(*)::bigint as joined from pairs group by k),
+kept as (select k, count(*)::bigint as candidates from numbered anti join missing using (no) group by k union all select k, joined from joined where k = 2),
+sizes as (select k, count(*)::bigint as frequent from res group by k)
+select 1 as k, frequent as joined, frequent as candidates, frequent from sizes where k = 1
+union all select (s.k + 1)::int, coalesce(j.joined, 0), coalesce(c.candidates, 0), coalesce(n.frequent, 0) from sizes s left join joined j on j.k = s.k + 1 left join kept c on c.k = s.k + 1 left join sizes n on n.k = s.k + 1 where s.frequent > 1""")
+
+
 for _db in ("order_profile", "customer_part_names", "order_parts"):
-    add(f"level_counts__{_db}", partial(level_counts, _db))
+    add(f"level_counts__{_db}", partial(level_counts, _db), level_counts_sql(_db, SUPPORT[_db]))
 
 
 # Measures.
@@ -248,7 +269,16 @@ add("layout_profile__all", layout_profile, f"""select db, n, m, round(pairs / n,
 _PROBES = [(10_000, 10_000), (1_000, 1_000), (64, 64), (16_469, 16_469), (2, 128)]
 add("probe_cost", lambda spark, sf_dir: metrics.probe_cost(spark, _PROBES), "select m::bigint as m, items::bigint as items, round(log2(m) * ((items + 127) // 128) * 16)::bigint as bytes from (values " + ", ".join(map(str, _PROBES)) + ") t(m, items)")
 add("density__hour_users", lambda spark, sf_dir: relational.density_profile(DATABASES["hour_users"](spark, sf_dir)), f"select count(distinct tid)::bigint as n, count(distinct item)::bigint as m, count(*)::bigint as pairs, round(count(*) / count(distinct tid), 9) as avg_len, round(count(*) / count(distinct tid) / count(distinct item), 9) as density from ({DATABASE_SQL['hour_users']})")
-add("approx_items__doc_words", lambda spark, sf_dir: relational.approx_items(DATABASES["doc_words"](spark, sf_dir)))
+
+
+def approx_items(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The exact number of items, and whether the estimate is within 10 % (five of its standard errors) of it."""
+    data = DATABASES["doc_words"](spark, sf_dir)
+    exact = data.agg(F.count_distinct("item").alias("exact"))
+    return relational.approx_items(data).crossJoin(exact).select("exact", (F.abs(F.col("items") - F.col("exact")) <= 0.1 * F.col("exact")).alias("close"))  # one row each
+
+
+add("approx_items__doc_words", approx_items, f"select count(distinct item)::bigint as exact, true as close from ({DATABASE_SQL['doc_words']})")
 
 
 def work_units(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -260,13 +290,18 @@ def work_units(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("work_units__order_profile", work_units)
 
 
-def timings_split(spark: SparkSession, sf_dir: str) -> DataFrame:
-    data = DATABASES["order_profile"](spark, sf_dir).persist()
-    runs = {"bitmap": miners.mine_bitmap_itemsets, "tree": miners.mine_prefix_tree, "scan": baselines.mine_horizontal_scan, "growth": baselines.mine_pattern_growth}
-    return metrics.timings_split(spark, {name: partial(run, data, "0.05") for name, run in runs.items()})
+def timings_split(db: str, support: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Transfer, candidate and counting time of the five systems that are compared."""
+    data = DATABASES[db](spark, sf_dir).persist()
+    runs = {
+        "bitmap": miners.mine_bitmap_itemsets, "tree": miners.mine_prefix_tree, "tree_host": partial(miners.mine_prefix_tree, counter="codegen"),
+        "scan": baselines.mine_horizontal_scan, "trie": baselines.mine_transaction_trie,
+    }
+    return metrics.timings_split(spark, {name: partial(run, data, support) for name, run in runs.items()})
 
 
-add("timings_split", timings_split)
+for _db, _support in (("order_profile", "0.05"), ("customer_parts", "0.003"), ("customer_part_names", "0.30"), ("order_parts", "0.0001")):
+    add("timings_split" if _db == "order_profile" else f"timings_split__{_db}", partial(timings_split, _db, _support))
 
 
 # Derived sets and surrounding operators.
@@ -296,14 +331,24 @@ add_derived("ratio", lambda r, n: derived.ratio_to_top(r), "select k, itemset, s
 
 
 def refine_down(spark: SparkSession, sf_dir: str) -> DataFrame:
-    data = DATABASES["order_profile"](spark, sf_dir)
-    ready = miners.prepare(data, "0.05")
-    return miners.lower(data, ready, measures.support_count("0.02", ready.n)).frame
+    """From 5 % down to 2 %, on a store that was kept at 1 %."""
+    kept = miners.keep(DATABASES["order_profile"](spark, sf_dir), "0.01")
+    high = kept.mine("0.05")
+    return miners.lower(kept, measures.support_count("0.02", high.n)).frame
 
 
 add("refine_down__order_profile", refine_down, mining_sql("order_profile", "0.02"))
 
 
+def refine_below(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Below the threshold that the store was kept for."""
+    kept = miners.keep(DATABASES["order_profile"](spark, sf_dir), "0.05")
+    return miners.lower(kept, measures.support_count("0.02", kept.ready.n)).frame
+
+
+add("refine_below__order_profile", refine_below, mining_sql("order_profile", "0.02"))
+
+
 def set_ops(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What a lower threshold adds, by two miners that must agree."""
     data = DATABASES["order_profile"](spark, sf_dir).persist()

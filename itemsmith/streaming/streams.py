@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import threading
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -44,22 +45,32 @@ def distinct_in_stream(events: DataFrame, late: str = "1 hour") -> DataFrame:
 
 
 class StreamMiner:
-    """Mining that goes on: supports add up over disjoint transactions, so each batch's transactions become new pairs of the store and the levels are refreshed.
+    """Mining that goes on: supports add up over disjoint transactions, so each batch's new pairs are appended and the levels are refreshed.
 
-    Transactions are hours; a batch may add to an hour that is already known, which the set of pairs absorbs.
+    Transactions are hours; a batch may add to an hour that is already known, so its pairs are compared with the parts whose hours overlap its own, and no others.
     """
 
     def __init__(self, spark: SparkSession, min_support=None, min_count: int | None = None, max_k: int | None = 3):
         self.spark, self.min_support, self.min_count, self.max_k = spark, min_support, min_count, max_k
-        self.pairs: DataFrame | None = None
+        self.parts: list[tuple[str, str, DataFrame]] = []  # (first hour, last hour, pairs that no other part has)
         self.batches, self.lock = 0, threading.Lock()
 
     def add(self, batch: DataFrame, _id: int = 0) -> None:
         with self.lock:
             hour = F.date_format(F.date_trunc("hour", "ts"), "yyyy-MM-dd HH:mm:ss")
-            new = batch.select(hour.alias("tid"), F.col("user_id").cast("string").alias("item")).where("item is not null")
-            self.pairs = cut((new if self.pairs is None else self.pairs.unionByName(new)).distinct())
+            new = cut(batch.select(hour.alias("tid"), F.col("user_id").cast("string").alias("item")).where("tid is not null and item is not null").distinct())
+            first, last = new.agg(F.min("tid"), F.max("tid")).first()
             self.batches += 1
+            if first is None:
+                return
+            known = [p for f, l, p in self.parts if f <= last and first <= l]
+            if known:
+                new = cut(new.join(reduce(DataFrame.unionByName, known).where(F.col("tid").between(first, last)), ["tid", "item"], "left_anti"))
+            self.parts.append((first, last, new))
+
+    @property
+    def pairs(self) -> DataFrame | None:
+        return reduce(DataFrame.unionByName, [p for _, _, p in self.parts]) if self.parts else None
 
     def result(self):
         from ..plans.miners import mine_prefix_tree

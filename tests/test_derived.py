@@ -41,9 +41,14 @@ def test_orders_and_differences(found):
 
 
 def test_threshold_changes(spark):
-    db = database(spark, HAND)
-    ready = miners.prepare(db, min_count=3)
-    assert miners.lower(db, ready, 2).frame.count() == 13
+    kept = miners.keep(database(spark, HAND), min_count=2)
+    assert kept.mine(min_count=2).frame.count() == 13 and miners.lower(kept, 1).frame.count() == 17
+    for count, size in ((3, 8), (4, 3), (7, 0)):
+        found = miners.lower(kept, count)
+        assert found.frame.count() == size and [c.frequent for c in found.counters] == [c.frequent for c in miners.mine_prefix_tree(database(spark, HAND), min_count=count).counters]
+    with pytest.raises(ValueError, match="kept for 2"):
+        kept.mine(min_count=1)
+    kept.release()
 
 
 @pytest.mark.parametrize("bits", [128, 256, 1 << 20])
@@ -69,6 +74,8 @@ def test_builders(spark):
     rows = spark.createDataFrame([(1, "Ab cd, AB", [0.5, -1.0, 2.0], '{"k": "x"}'), (2, "", [], None)], "id bigint, text string, v array<float>, j string")
     assert sorted(map(tuple, builders.token_items(rows, "id", "text").collect())) == [(1, "ab"), (1, "cd")]
     assert sorted(map(tuple, builders.sign_items(rows, "id", "v").collect())) == [(1, "00"), (1, "02")]
+    wide = spark.createDataFrame([(1, [0.0] * 100 + [1.0] * 2)], "id bigint, v array<float>")
+    assert sorted(r["item"] for r in builders.sign_items(wide, "id", "v").collect()) == ["100", "101"]
     assert builders.json_items(rows, "id", "j", "$.k").collect()[0]["item"] == "x"
     db = database(spark, HAND)
     assert {r["tid"] for r in builders.with_items(db, ["A", "D"]).collect()} == {2, 3, 5}
@@ -84,6 +91,10 @@ def test_intervals_and_as_of(spark):
     batches = spark.createDataFrame([(at(0),), (at(5),), (at(7),)], "batch_time timestamp")
     changes = spark.createDataFrame([(at(5), 4), (at(6), 9)], "since timestamp, min_count int")
     assert [r["min_count"] for r in relational.threshold_as_of(batches, changes).orderBy("batch_time").collect()] == [None, 4, 9]
+    many = spark.range(500).selectExpr("timestamp_seconds(id * 7) as batch_time", "id as other")
+    steps = spark.range(60).selectExpr("timestamp_seconds(id * 40 + 300) as since", "cast(id as int) as min_count")
+    assert {r["other"]: r["min_count"] for r in relational.threshold_as_of(many, steps).collect()} == {i: None if i * 7 < 300 else min(59, (i * 7 - 300) // 40) for i in range(500)}
+    assert relational.threshold_as_of(many.limit(3), steps.limit(0)).where("min_count is null").count() == 3
 
 
 def test_profile_and_units(spark, found):

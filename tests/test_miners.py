@@ -1,10 +1,12 @@
 import random
 from itertools import combinations
 
+import numpy as np
 import pytest
 
+from itemsmith.functions.builders import escape_items
 from itemsmith.functions.session import dense_ids
-from itemsmith.operators import layout
+from itemsmith.operators import candidates, counting, layout
 from itemsmith.plans import baselines, miners, planner
 from itemsmith.sources.transactions import clean
 from itemsmith.streaming.streams import StreamMiner
@@ -18,6 +20,7 @@ RUNS = {
     "codegen": lambda db, **o: miners.mine_prefix_tree(db, counter="codegen", **o),
     "sql_bitmap": lambda db, **o: miners.mine_prefix_tree(db, counter="sql_bitmap", **o),
     "bitmap": miners.mine_bitmap_itemsets,
+    "bitmap_tables": lambda db, **o: miners.mine_bitmap_itemsets(db, join="bitmap", **o),
     "bitmap_search": lambda db, **o: miners.mine_bitmap_itemsets(db, join="sorted_run", prune="binary_search", pair_strategy="vertical", **o),
     "scan": baselines.mine_horizontal_scan,
     "scan_join": lambda db, **o: baselines.mine_horizontal_scan(db, relational=True, **o),
@@ -54,6 +57,56 @@ def test_hand_database(spark, name):
     assert rows(RUNS[name](db, min_count=7)) == {}
 
 
+def test_items_that_hold_the_separator(spark):
+    db = database(spark, {1: ["a|b", "c%"], 2: ["a|b", "c%"]})
+    with pytest.raises(ValueError, match="escape_items"):
+        miners.mine_prefix_tree(db, min_count=1)
+    assert rows(miners.mine_prefix_tree(escape_items(db), min_count=1)) == {"a%7Cb": 2, "c%25": 2, "a%7Cb|c%25": 2}
+
+
+def test_large_levels_become_tables(spark, monkeypatch):
+    """Small bounds: levels turn into tables after the second one, candidates leave in several parts, and no row of a level passes the driver by an iterator."""
+    rng = random.Random(3)
+    data = {t: sorted({f"i{rng.randrange(12)}" for _ in range(rng.randrange(3, 10))}) for t in range(200)}
+    monkeypatch.setattr(miners, "LOCAL_BYTES", 64 * 16)
+    monkeypatch.setattr(counting, "SHIP_BYTES", 256)
+    monkeypatch.setattr(counting, "COUNT_BLOCK", 8)
+    monkeypatch.setattr(type(spark.range(1)), "toLocalIterator", None)
+    for prune in ("auto", "binary_search", "none"):
+        found = miners.mine_bitmap_itemsets(database(spark, data), min_count=6, prune=prune)
+        assert rows(found) == want(data, 6) and found.sent["broadcast_bytes"] > 256
+    assert rows(miners.mine_bitmap_itemsets(database(spark, data), min_count=6, join="sorted_run")) == want(data, 6)
+
+
+def test_bitmaps_sort_and_search_as_itemsets():
+    rng = np.random.default_rng(5)
+    level = np.unique(np.sort(np.array([rng.choice(130, 4, replace=False) for _ in range(500)]), axis=1), axis=0)
+    keys = candidates.as_keys(candidates.bit_rows(level, 130))
+    assert (np.argsort(keys) == np.arange(len(level))).all()
+    known = set(map(tuple, level.tolist()))
+    made, joined = candidates.LocalLevel(level, 130).candidates()
+    plain = [(*a, b[-1]) for i, a in enumerate(level.tolist()) for b in level.tolist()[i + 1 :] if a[:-1] == b[:-1]]
+    assert joined == len(plain) and [tuple(c) for c in made.tolist()] == [c for c in plain if all(c[:d] + c[d + 1 :] in known for d in range(5))]
+
+
+def test_scans_of_pairs_in_ranges(spark):
+    rng = random.Random(8)
+    data = {t: sorted(rng.sample(range(40), rng.randrange(1, 12))) for t in range(300)}
+    lists = spark.createDataFrame(list(data.items()), "tid bigint, ids array<int>")
+    totals = {}
+    for ids in data.values():
+        for p in combinations(ids, 2):
+            totals[p] = totals.get(p, 0) + 1
+    pairs, supports = baselines.scan_pairs(lists, 40, 5, most=64)
+    assert dict(zip(map(tuple, pairs.tolist()), supports.tolist())) == {p: n for p, n in totals.items() if n >= 5}
+
+
+def test_segments_bound_the_rows_of_a_task():
+    assert layout.segment_bits_for(64, 10**9) == 1 << 20
+    assert layout.segment_bits_for(64, 10**9, 30 * 10**9) * 30 <= layout.SEGMENT_PAIRS
+    assert layout.segment_bits_for(10**6, 10**9, 10**10) * 10**6 <= layout.MATRIX_BITS and layout.segment_bits_for(10**9, 10**9) == 128
+
+
 def test_level_counters(spark):
     counters = miners.mine_prefix_tree(database(spark, HAND), min_count=3).counters
     assert [(c.k, c.joined, c.candidates, c.frequent) for c in counters] == [(1, 4, 4, 4), (2, 6, 6, 4), (3, 3, 1, 0)]
@@ -87,7 +140,7 @@ def test_random_databases(spark, seed):
     rng = random.Random(seed)
     data = {t: [f"i{rng.randrange(9)}" for _ in range(rng.randrange(1, 8))] for t in range(90)}
     data = {t: sorted(set(x)) for t, x in data.items()}
-    for name in ("table16", "tranlist", "bitmap", "scan", "trie", "grouped"):
+    for name in ("table16", "tranlist", "bitmap", "bitmap_tables", "scan", "trie", "grouped"):
         assert rows(RUNS[name](database(spark, data), min_count=4)) == want(data, 4)
 
 
