@@ -38,9 +38,13 @@ def op2_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Documents as files: a directory for each source, and in it one for each language."""
+    """Documents as files of projects: source/language/project/file, a project for each 1000 ids. By a hash of the id one in ten is a licence file of its project,
+    as far as it names a licence, and one in a hundred one of all projects of its source and language."""
     part = lambda c: F.coalesce(F.col(c), F.lit("none"))
-    docs = table(spark, sf_dir, "documents").select("doc_id", F.concat_ws("/", part("source"), part("lang"), F.col("doc_id").cast("string")).alias("path"), "text")
+    key = F.col("doc_id").cast("string")
+    draw, project = F.crc32(key.cast("binary")) % 100, F.floor(F.col("doc_id") / 1000).cast("string")
+    name = F.when(draw == 0, F.lit("LICENSE")).when(draw < 10, F.concat_ws("/", project, F.lit("LICENSE"))).otherwise(F.concat_ws("/", project, F.concat(key, F.lit(".txt"))))
+    docs = table(spark, sf_dir, "documents").select("doc_id", F.concat_ws("/", part("source"), part("lang"), name).alias("path"), "text")
     return licenses.scan_licenses(docs).select("doc_id", "path", "license", "origin", "score")
 
 
