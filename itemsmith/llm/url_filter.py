@@ -2,13 +2,18 @@
 
 Native: DataFrame functions only. A list entry is a host and a path prefix; it
 covers its host, every subdomain and every path that starts with its path. Each
-distinct URL is probed under the few (labels, path length) shapes that occur in
-the list. Probes that pass the Bloom filter meet the list in an exact join, so
-false positives never reach the verdict.
+distinct URL is probed under its host's suffixes and its path's prefixes that end
+with a slash, as many as the list's longest entries have. Probes that pass the
+Bloom filter meet the list in an exact join, which also compares the paths, so
+false positives never reach the verdict. URLs that match are few and are broadcast
+to the pages if their counted size allows; else pages meet them by URL, those of a
+URL that holds a large share of the rows in a broadcast.
 
 Edge cases: a null URL or one without ``://`` has an empty host and path and no
-rule; repeated rows give repeated results; an empty list allows everything; an
-empty table gives an empty result.
+rule; repeated rows and rows that share a key give a result each; ties go to the
+greater verdict, then the greater entry, as text; an empty list allows everything;
+columns ``host``, ``path``, ``rule`` and ``verdict`` of the input give way to the
+result's; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -18,7 +23,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, bounded
+from .common import ascii_lower, bounded, cut, join_skewed
 
 BITS_PER_KEY = 16
 WORDS = 8  # a block is eight 64-bit words and each key sets one bit in each word
@@ -68,21 +73,38 @@ def filter_urls(pages: DataFrame, listed: DataFrame, url: str = "url", default:
     """
     listed = listed.where("host is not null and path is not null").select(
         ascii_lower(F.col("host")).alias("l_host"), F.col("path").alias("l_path"), "verdict", "rank").distinct()
-    count = listed.count()
+    # An entry is found under its host and its path up to the last slash; the rest of its path is compared in the exact join.
+    listed = listed.withColumn("key", _key(F.col("l_host"), F.regexp_replace("l_path", "[^/]*$", "")))
+    count, labels, slashes = listed.agg(F.count("*"), F.max(_labels(F.col("l_host"))), F.max(_slashes(F.col("l_path")))).first()
     blocks = 1 << max(0, (max(1, count) * BITS_PER_KEY // 512).bit_length())
-    shapes = [tuple(r) for r in listed.select(F.size(F.split("l_host", r"\.")), F.length("l_path")).distinct().collect()]
-    listed = listed.withColumn("key", _key(F.col("l_host"), F.col("l_path")))
     host, path = split_url(F.col(url))
     judged = pages.select(*[F.col(c) for c in pages.columns if c not in ("host", "path", "rule", "verdict")], host.alias("host"), path.alias("path"))
-    if not shapes:
+    if not count:
         return judged.withColumns({"rule": F.lit(None).cast("string"), "verdict": F.lit(default)})
-    labels = F.size(F.split("host", r"\."))
-    probe = [F.when((labels >= k) & (F.length("path") >= n), _key(F.substring_index("host", ".", -k), F.substring("path", 1, n))) for k, n in sorted(shapes)]
-    probes = judged.select("host", "path").distinct().select("host", "path", F.explode(F.array(*probe)).alias("key")).where("key is not null")
+    distinct = judged.groupBy("host", "path").agg(F.count("*").alias("_url_n"))
+    suffixes = F.transform(F.sequence(F.lit(1), F.least(_labels(F.col("host")), F.lit(labels))), lambda k: F.call_function("substring_index", F.col("host"), F.lit("."), -k))
+    anchors = F.transform(F.sequence(F.lit(0), F.least(_slashes(F.col("path")), F.lit(slashes))), lambda j: F.when(j == 0, F.lit("")).otherwise(F.concat(F.call_function("substring_index", F.col("path"), F.lit("/"), j), F.lit("/"))))
+    probes = distinct.select("host", "path", F.explode(suffixes).alias("suffix"), anchors.alias("anchors")).select("host", "path", "suffix", F.explode("anchors").alias("anchor"))
+    probes = probes.select("host", "path", _key(F.col("suffix"), F.col("anchor")).alias("key"))
     blooms = bounded(bloom_filter(listed.select("key"), blocks), min(count, blocks), 80)
     exact = bounded(listed, count, 300)
     order = F.struct(-F.col("rank"), F.length(F.concat("l_host", "l_path")), F.col("verdict"), F.concat("l_host", "l_path"))
-    hits = passes(probes, blooms, blocks).join(exact, "key").groupBy("host", "path").agg(
-        F.max_by(F.struct("rank", "verdict", F.concat("l_host", "l_path").alias("entry")), order).alias("best"))
-    return judged.join(hits, ["host", "path"], "left").select(
-        *judged.columns, F.when(F.col("best.rank") == 0, F.col("best.entry")).alias("rule"), F.coalesce("best.verdict", F.lit(default)).alias("verdict"))
+    hits = passes(probes, blooms, blocks).join(exact, "key").where(F.startswith("path", F.col("l_path"))).groupBy("host", "path").agg(
+        F.max_by(F.struct("rank", "verdict", F.concat("l_host", "l_path").alias("entry")), order).alias("_url_best"))
+    hits = cut(hits)
+    found = hits.count()
+    small = bounded(hits, found, 400)
+    if small is not hits:  # marked for broadcast: pages stay where they are
+        joined = judged.join(small, ["host", "path"], "left")
+    else:
+        classes = distinct.join(hits, ["host", "path"], "left").select(F.struct("host", "path").alias("_url"), "_url_n", "_url_best")
+        joined = join_skewed(judged.withColumn("_url", F.struct("host", "path")), cut(classes), "_url", "_url_n", judged.count())
+    return joined.select(*judged.columns, F.when(F.col("_url_best.rank") == 0, F.col("_url_best.entry")).alias("rule"), F.coalesce("_url_best.verdict", F.lit(default)).alias("verdict"))
+
+
+def _labels(host):
+    return F.size(F.split(host, r"\."))
+
+
+def _slashes(path):
+    return F.length(path) - F.length(F.replace(path, F.lit("/"), F.lit("")))
