@@ -122,6 +122,15 @@ took as (select doc_id, sid, sum(size)::bigint as taken from g where upto <= bud
 select f.doc_id, f.size, f.source_size::bigint as source_size, f.target, coalesce(k.taken, 0)::bigint as taken from f left join took k on f.doc_id = k.doc_id and f.sid = k.sid
 """
 
+#: All pairs of queries and rows; the approximate search must find the same rows.
+OP7_SQL = """
+with e as materialized (select row_number() over () as row_no, vec_id, list_transform(embedding, lambda x: x::double) as v from embeddings
+  where vec_id is not null and embedding is not null and len(list_filter(embedding, lambda x: x is null or isnan(x) or isinf(x))) = 0 and len(list_filter(embedding, lambda x: x <> 0)) > 0),
+d as (select q.row_no as query_no, q.vec_id as query_id, c.vec_id, c.row_no, sqrt(list_reduce(list_transform(list_zip(c.v, q.v), lambda p: (p[1] - p[2]) * (p[1] - p[2])), lambda a, b: a + b)) as score
+  from e q join e c on q.vec_id % 100 = 0 and c.row_no <> q.row_no)
+select query_id, rank::int as rank, vec_id, score from (select *, row_number() over (partition by query_no order by score, vec_id, row_no) as rank from d) where rank <= 10
+"""
+
 OP9_SQL = rf"""
 with listed(l_host, l_path, verdict, rnk) as (values {_VALUES}),
 cutted as (select row_number() over () as row_no, page_id,
@@ -138,4 +147,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_decontamination": OP4_SQL, "op5_mixing": OP5_SQL, "op9_url_filter": OP9_SQL}
+    return {"op4_decontamination": OP4_SQL, "op5_mixing": OP5_SQL, "op7_additive_quantisation": OP7_SQL, "op9_url_filter": OP9_SQL}
