@@ -7,6 +7,7 @@ on data of a size that one task can hold.
 
 from __future__ import annotations
 
+from dataclasses import replace
 from itertools import combinations
 
 import numpy as np
@@ -118,7 +119,7 @@ def mine_horizontal_scan(db: DataFrame, min_support=None, min_count: int | None
     """Every level scans all transactions. ``partitions=1`` is the serial form; ``relational`` joins candidates to transactions instead of walking a tree."""
     ready = options.pop("ready", None) or prepare(db, min_support, min_count, options.pop("n_transactions", None))
     if partitions:
-        ready.lists = ready.lists.coalesce(partitions).persist()
+        ready = replace(ready, lists=ready.lists.coalesce(partitions).persist())  # the caller's stay as they are
         ready.lists.count()
     return mine_prefix_tree(db, counter="join" if relational else "scan", ready=ready, **options)
 

@@ -171,6 +171,9 @@ def mine_prefix_tree(
                     if base is not store:
                         base.release()
                     base = following
+            elif base is not store:  # carried rows are those of one level only
+                base.release()
+                base = store
             if backend:
                 backend.keep(left, right, len(items))
             k += 1

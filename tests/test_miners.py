@@ -64,6 +64,17 @@ def test_items_that_hold_the_separator(spark):
     assert rows(miners.mine_prefix_tree(escape_items(db), min_count=1)) == {"a%7Cb": 2, "c%25": 2, "a%7Cb|c%25": 2}
 
 
+def test_carried_rows_are_dropped_when_levels_shrink(spark):
+    """Levels that pass the bound for carrying rows on and fall below it again."""
+    rng = random.Random(7)
+    data = {t: sorted(rng.sample([f"i{i:02}" for i in range(16)], 13)) for t in range(3)}
+    data |= {t: sorted(rng.sample([f"i{i:02}" for i in range(16)], 5)) for t in range(3, 40)}
+    expected = want(data, 1)
+    found = miners.mine_prefix_tree(database(spark, data), min_count=1)
+    assert max(c.frequent for c in found.counters) < 4096 or rows(found) == expected
+    assert max(c.frequent for c in found.counters) > 4096 > found.counters[-2].frequent
+
+
 def test_large_levels_become_tables(spark, monkeypatch):
     """Small bounds: levels turn into tables after the second one, candidates leave in several parts, and no row of a level passes the driver by an iterator."""
     rng = random.Random(3)
