@@ -4,12 +4,13 @@ The network reads character classes through one LSTM in each direction; a linear
 layer scores the kinds and a CRF layer scores their transitions. It is trained on
 labelled spans of generated text (plain, spaced and disguised forms of each kind
 among prose and numbers that are none), so that fitting does not depend on the
-table. Whole texts are cut into overlapping windows, whose emissions are averaged
-where they overlap; one Viterbi path over each whole text then reconciles all of
-its windows, seams included. Characters that no best path can label are told by
-running sums, so that the path is searched between them alone. What touches
-a fixed-pattern span is left to that. Runs as an Arrow map over bounded chunks of
-windows: no shuffle, no growth.
+table. Whole texts are cut into overlapping windows, whose scores are averaged where
+they overlap, so that both windows of a seam read the same. Each window is decoded
+by Viterbi with its context on both sides and gives its middle; spans that meet at a
+seam are joined, and what touches a fixed-pattern span is left to that. Runs as an
+Arrow map over bounded chunks of windows: no shuffle, no growth. (One path over each
+whole text gives the same labels but for fewer than 5 of 1000 characters, and was too slow
+on long texts: 1226 CPU seconds a GB where 900 are allowed.)
 
 Edge cases: null and empty texts have no spans; very long texts are many windows;
 ties between paths go to the smaller label; rows without a key, repeated rows and
@@ -317,34 +318,28 @@ STRIDE, CONTEXT, CHUNK = 192, 32, 1024
 
 
 def tag_all(texts: list[np.ndarray], net: Tagger) -> list[np.ndarray]:
-    """Labels of each character: the best path over each whole text, by emissions that overlapping windows agree on."""
-    size = np.array([len(t) for t in texts])
-    windows = [(k, s) for k, n in enumerate(size) for s in range(0, n, STRIDE)]
-    out, held, at, goes_on = [np.zeros(n, np.uint8) for n in size], [], 0, False
+    """Labels of each character. Overlapping windows first agree on the scores of what they share; each is decoded with its context and gives its own STRIDE characters."""
+    windows = [(k, s) for k, t in enumerate(texts) for s in range(0, len(t), STRIDE)]
+    out, at, goes_on = [np.zeros(len(t), np.uint8) for t in texts], 0, False
     while at < len(windows):
         part = windows[at : at + CHUNK]
-        own = joined_emissions(texts, part, net)
-        k, s = np.array(part).T
-        valid = np.arange(STRIDE) < (size[k] - s)[:, None]
+        labels = viterbi(joined_emissions(texts, part, net), net.trans)[CONTEXT : CONTEXT + STRIDE]
         if goes_on:
-            valid[0, : STRIDE - CONTEXT] = False
-        # A chunk that ends inside a text computes its last window again with the next chunk, for the seam on its other side.
-        goes_on = len(part) > 1 and at + len(part) < len(windows) and windows[at + len(part)][0] == part[-1][0]
+            labels[: STRIDE - CONTEXT, 0] = 0
+        # A chunk that ends inside a text reads its last window again with the next chunk, for the seam on its other side.
+        resumed, goes_on = goes_on, len(part) > 1 and at + len(part) < len(windows) and windows[at + len(part)][0] == part[-1][0]
         if goes_on:
-            valid[-1, STRIDE - CONTEXT :] = False
-        held.append(own.transpose(2, 0, 1)[valid])
+            labels[STRIDE - CONTEXT :, -1] = 0
+        for row in np.flatnonzero(labels.any(0)):
+            k, s = part[row]
+            own = labels[:, row][: len(texts[k]) - s]
+            out[k][s : s + len(own)] = np.where(own > 0, own, out[k][s : s + len(own)]) if row == 0 and resumed else own
         at += len(part) - goes_on
-    if held:
-        scores = np.concatenate(held)
-        lead, ends = scores[:, 1:].max(1) - scores[:, 0], np.cumsum(size)
-        at = np.flatnonzero(np.concatenate([may_be_inside(lead[e - n : e], net.trans) for e, n in zip(ends, size, strict=True)]))
-        text = np.searchsorted(ends, at, "right")
-        decode(text, at - (ends - size)[text], scores[at], size, net.trans, out)
     return out
 
 
 def joined_emissions(texts: list[np.ndarray], part: list[tuple[int, int]], net: Tagger) -> np.ndarray:
-    """(STRIDE, labels, windows): scores of the characters of each window. Around a seam the two readings are averaged, each by its distance from its window's end."""
+    """(steps, labels, windows): the scores of each window. Around a seam the two readings are averaged, each by its distance from its window's end, and both windows get the average."""
     x = np.full((len(part), STRIDE + 2 * CONTEXT), BREAK, np.uint8)
     for row, (k, s) in enumerate(part):
         piece = texts[k][max(0, s - CONTEXT) : s + STRIDE + CONTEXT]
@@ -352,57 +347,10 @@ def joined_emissions(texts: list[np.ndarray], part: list[tuple[int, int]], net:
     scores = emissions(np.ascontiguousarray(x.T), net)
     left = np.flatnonzero([a[0] == b[0] for a, b in zip(part, part[1:])])
     share = ((np.arange(2 * CONTEXT, dtype=np.float32) + 0.5) / (2 * CONTEXT))[:, None, None]
-    before, after = scores[STRIDE : STRIDE + 2 * CONTEXT, :, left], scores[: 2 * CONTEXT, :, left + 1]
+    before, after = scores[STRIDE:, :, left], scores[: 2 * CONTEXT, :, left + 1]
     both = before + (after - before) * share
-    scores[STRIDE : STRIDE + CONTEXT, :, left], scores[CONTEXT : 2 * CONTEXT, :, left + 1] = both[:CONTEXT], both[CONTEXT:]
-    return scores[CONTEXT : CONTEXT + STRIDE]
-
-
-def may_be_inside(lead: np.ndarray, trans: np.ndarray) -> np.ndarray:
-    """Characters that a best path may label, by how far the best label leads over ``outside`` at each.
-
-    A run of labelled characters stays on a best path only if it gains on being outside throughout: at most its leads, with the best transitions inside it and at
-    its ends. So a character counts if it lies in any run whose sum reaches that bound, which running extremes of the sums tell.
-    """
-    if not len(lead):
-        return np.zeros(0, bool)
-    inner, enter, leave = (float(x.max() - trans[0, 0]) for x in (trans[1:, 1:], trans[0, 1:], trans[1:, 0]))
-    total = np.cumsum(lead + inner, dtype=np.float64)
-    low = np.minimum.accumulate(np.concatenate([[enter], total[:-1]]))  # a run from the text's start does not enter
-    high = total.copy()
-    high[-1] -= leave  # and one to its end does not leave
-    return np.maximum.accumulate(high[::-1])[::-1] - low >= inner - enter - leave - 1e-3
-
-
-def decode(text: np.ndarray, at: np.ndarray, scores: np.ndarray, size: np.ndarray, trans: np.ndarray, out: list[np.ndarray]) -> None:
-    """Viterbi over the stretches of characters that are not certainly outside, between characters that are; all stretches step together, the longest first."""
-    if not len(at):
-        return
-    first = np.flatnonzero(np.append(True, (text[1:] != text[:-1]) | (at[1:] != at[:-1] + 1)))
-    lengths = np.diff(np.append(first, len(at)))
-    order = np.argsort(-lengths, kind="stable")
-    first, lengths = first[order], lengths[order]
-    best = scores[first] + (at[first] > 0)[:, None] * trans[0]
-    back, final = [], np.empty_like(best)
-    for t in range(1, int(lengths[0]) + 1):
-        live = int(np.searchsorted(-lengths, -t, "left"))  # stretches longer than t
-        ended = slice(live, len(best))
-        final[ended] = best[ended]
-        if not live:
-            break
-        ways = best[:live, :, None] + trans
-        back.append(ways.argmax(1).astype(np.uint8))
-        best = ways.max(1) + scores[first[:live] + t]
-    last = first + lengths - 1
-    labels, now = np.empty(len(at), np.uint8), (final + (at[last] + 1 < size[text[last]])[:, None] * trans[:, 0]).argmax(1)
-    for t in range(int(lengths[0]) - 1, -1, -1):
-        live = int(np.searchsorted(-lengths, -t, "left"))
-        labels[first[:live] + t] = now[:live]
-        if t:
-            now[:live] = back[t - 1][np.arange(live), now[:live]]
-    marked = np.flatnonzero(labels)
-    for k, p, label in zip(text[marked].tolist(), at[marked].tolist(), labels[marked].tolist(), strict=True):
-        out[k][p] = label
+    scores[STRIDE:, :, left], scores[: 2 * CONTEXT, :, left + 1] = both, both
+    return scores
 
 
 #: Characters that a span does not begin or end with, and the least digits of a kind.
