@@ -132,6 +132,7 @@ FORMS = [
     ("MIT", r"permission is hereby granted free of charge to any person obtaining a copy"),
     ("ISC", r"permission to use copy modify and(?: or)? distribute this software for any purpose with or without fee is hereby granted"),
     ("BSD", r"redistribution and use in source and binary forms with or without modification are permitted"),
+    ("Zlib", r"permission is granted to anyone to use this software for any purpose"),
     ("Unlicense", r"free and unencumbered software released into the public domain"),
 ]
 FORM = re.compile(r"\b(?:" + "|".join(f"(?P<f{k}>{p.replace('{v}', rf'(?P<v{k}>[0-9](?:[.][0-9])?)')})" for k, (_, p) in enumerate(FORMS)) + r")\b")
@@ -240,22 +241,23 @@ def judge(text: str | None, index: Index, path: str | None = None, least: float
     if not text:
         return None, 0.0, False
     known = form(text)
-    if index.whole and (known or named or index.telling.search(text)):
-        score, name = index.whole.best(terms(text))
+    counts = terms(text) if known or named else None  # a whole licence has a form
+    if index.whole and counts:
+        score, name = index.whole.best(counts)
         if score >= (FILE if named else NAMELESS):
             return (known, 1.0, True) if known and known.split("-")[0] == name.split("-")[0] else (name, score, True)
     if named and known:
         return known, 1.0, True
-    found = by_cosine(text, index, FILE if named else NAMELESS, least)
+    found = by_cosine(text, index, FILE if named else NAMELESS, least, counts)
     return (known, 1.0, False) if found[0] is None and known else found
 
 
-def by_cosine(text: str, index: Index, whole: float, least: float) -> tuple[str | None, float, bool]:
+def by_cosine(text: str, index: Index, whole: float, least: float, counts: Counter | None = None) -> tuple[str | None, float, bool]:
     """As ``judge``, by the templates alone."""
     if not index.telling.search(text):
         return None, 0.0, False
     score, name = max(((s, n) for s, n in (index.best(terms(u)) for u in units(text, index.telling))), key=lambda x: (round(x[0], 12), [-ord(c) for c in x[1]]), default=(0.0, ""))
-    all_score, all_name = index.best(terms(text))
+    all_score, all_name = index.best(counts or terms(text))
     if all_score >= whole:
         return (name, score, True) if score >= least else (all_name, all_score, True)
     return (name, score, False) if score >= least else (None, score, False)
