@@ -10,7 +10,7 @@ by Viterbi with its context on both sides and gives its middle; spans that meet
 seam are joined, and what touches a fixed-pattern span is left to that. Runs as an
 Arrow map over bounded chunks of windows: no shuffle, no growth. (One path over each
 whole text gives the same labels but for fewer than 5 of 1000 characters, and was too slow
-on long texts: 1226 CPU seconds a GB where 900 are allowed.)
+on long texts, whose open stretches it steps through one character after the other.)
 
 Edge cases: null and empty texts have no spans; very long texts are many windows;
 ties between paths go to the smaller label; rows without a key, repeated rows and
@@ -345,11 +345,15 @@ def joined_emissions(texts: list[np.ndarray], part: list[tuple[int, int]], net:
         piece = texts[k][max(0, s - CONTEXT) : s + STRIDE + CONTEXT]
         x[row, max(0, CONTEXT - s) :][: len(piece)] = piece
     scores = emissions(np.ascontiguousarray(x.T), net)
-    left = np.flatnonzero([a[0] == b[0] for a, b in zip(part, part[1:])])
     share = ((np.arange(2 * CONTEXT, dtype=np.float32) + 0.5) / (2 * CONTEXT))[:, None, None]
-    before, after = scores[STRIDE:, :, left], scores[: 2 * CONTEXT, :, left + 1]
-    both = before + (after - before) * share
-    scores[STRIDE:, :, left], scores[: 2 * CONTEXT, :, left + 1] = both, both
+    ends = np.flatnonzero([a[0] != b[0] for a, b in zip(part, part[1:])]) + 1
+    for first, end in zip([0, *ends], [*ends, len(part)], strict=True):  # the windows of one text
+        if end - first > 1:
+            before, after = scores[STRIDE:, :, first : end - 1], scores[: 2 * CONTEXT, :, first + 1 : end]
+            both = after - before
+            both *= share
+            both += before
+            before[:], after[:] = both, both
     return scores
 
 
