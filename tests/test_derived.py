@@ -126,3 +126,10 @@ def test_late_rows(spark, tmp_path):
     assert (day(1, 1), "9") not in made and (day(2, 1), "7") in made
     events = spark.read.schema(streams.EVENTS).parquet(str(tmp_path / "in"))
     assert [r["late"] for r in streams.late_rows(events, "2024-01-02 00:00:00").collect()] == [1]
+
+
+def test_seconds_of_a_time_split_are_plain(spark):
+    db = database(spark, HAND)
+    runs = {"bitmap": lambda: miners.mine_bitmap_itemsets(db, min_count=2, pair_strategy="vertical"), "tables": lambda: miners.mine_bitmap_itemsets(db, min_count=2, join="bitmap"), "tree": lambda: miners.mine_prefix_tree(db, min_count=2, pair_strategy="vertical")}
+    assert all(type(v) is float for run in runs.values() for v in vars(run().timings).values())
+    assert sorted(r["miner"] for r in metrics.timings_split(spark, runs).collect()) == ["bitmap", "tables", "tree"]
