@@ -61,3 +61,20 @@ def test_stream_leaves_large_levels_to_the_executors(spark, few_joins):
     miner.add(spark.sql("select cast('2024-01-01' as timestamp) + make_interval(0, 0, 0, 0, cast(id % 5 as int)) as ts, id % 4 as user_id from range(40)"))
     found = miner.result()
     assert found.bits is not None and found.frame.count() == 15
+
+
+def test_carried_rows_come_in_pieces(spark, monkeypatch):
+    """Of a segment's words, so that a task holds a bounded part of a level; counts and supports stay."""
+    from itemsmith.operators import counting, layout
+
+    monkeypatch.setattr(counting, "PIECE_BYTES", 1 << 10)
+    transactions = {t: "".join(random.Random(t).sample("ABCDEFGH", 6)) for t in range(700)}
+    db = database(spark, transactions)
+    ready = miners.prepare(db, min_count=100)
+    store = layout.build_bitmap(ready.pairs, ready.m, ready.n, 1024)
+    items = np.array([(a, b, c) for a in range(8) for b in range(a + 1, 8) for c in range(b + 1, 8)], np.int32)
+    made = counting.advance(spark, store, items)
+    sizes = [(r["words"], len(r["payload"]), r["n"]) for r in made.frame.collect()]
+    assert len(sizes) > 4 and max(size for _, size, _ in sizes) <= 1 << 10 and sum(n for _, _, n in sizes) == ready.n
+    assert counting.count_candidates(spark, made, np.arange(len(items))[:, None], "popcount").tolist() == counting.count_candidates(spark, store, items, "popcount").tolist()
+    assert rows(miners.mine_prefix_tree(db, min_count=100, carry="tranlist", segment_bits=1024)) == want(transactions, 100)
