@@ -41,3 +41,16 @@ def test_item_list_files(spark, tmp_path):
 def test_filters_reach_the_scan(spark):
     plan = DATABASES["order_parts"](spark, "/root/testdata/sf0.01")._jdf.queryExecution().toString()
     assert "ReadSchema: struct<l_orderkey:bigint,l_partkey:bigint>" in plan
+
+
+@pytest.mark.parametrize("name", ["popcount_table", "probe_cost"])
+def test_measures_read_a_table(spark, tmp_path, name):
+    """Other lines, other words and sizes."""
+    lines = spark.sql("select 65536 * id + id % 3 as l_orderkey, id % 5 as l_suppkey, id as l_partkey, cast(id % 2 as int) as l_linenumber from range(1, 41)")
+    lines.write.parquet(str(tmp_path / "lineitem.parquet"))
+    found = queries.queries()[name](spark, str(tmp_path))
+    if name == "probe_cost":
+        assert sorted(map(tuple, found.collect())) == [(5, 20, 37), (5, 20, 37)]
+    else:
+        words = {r["value"]: (r["ones"], r["words"]) for r in found.collect()}
+        assert words[0] == (0, 93) and words[7] == (3, 1) and words[1] == (1, 15) and sum(n for _, n in words.values()) == 160
