@@ -212,13 +212,47 @@ def lstm(x: np.ndarray, gates: np.ndarray, recur: np.ndarray, keep: list | None
         yield h
 
 
+def states(x: np.ndarray, gates: np.ndarray, recur: np.ndarray):
+    """The hidden states of ``lstm``, without its memory: every step is made in the same few arrays, so a state is to be read before the next.
+
+    Sigmoids are 1 / (1 + exp(-z)) and tanh(z) is 2 / (1 + exp(-2 z)) - 1, since numpy's exponential takes a fraction of the time of its tanh.
+    """
+    hidden, batch = recur.shape[1], x.shape[1]
+    scale = np.repeat(np.float32([-1, -1, -1, -2]), hidden)[:, None]
+    table, weights = np.ascontiguousarray((gates * scale.T).T), np.ascontiguousarray(recur * scale)
+    z, more = np.empty((2, 4 * hidden, batch), np.float32)
+    h, c, t = np.zeros((3, hidden, batch), np.float32)
+    take, forget, give, new = z[:hidden], z[hidden : 2 * hidden], z[2 * hidden : 3 * hidden], z[3 * hidden :]
+    for row in x.astype(np.intp):
+        table.take(row, axis=1, out=z, mode="clip")
+        np.matmul(weights, h, out=more)
+        z += more
+        with np.errstate(over="ignore"):  # an infinite exponential is a sigmoid of 0
+            np.exp(z, out=z)
+        z += 1
+        np.reciprocal(z, out=z)
+        new *= 2
+        new -= 1
+        c *= forget
+        take *= new
+        c += take
+        np.multiply(c, -2, out=t)
+        with np.errstate(over="ignore"):
+            np.exp(t, out=t)
+        t += 1
+        np.divide(2, t, out=t)
+        t -= 1
+        np.multiply(give, t, out=h)
+        yield h
+
+
 def emissions(x: np.ndarray, net: Tagger) -> np.ndarray:
     """(steps, labels, batch)."""
     hidden, out = net.recur[0].shape[1], np.empty((len(x), LABELS, x.shape[1]), np.float32)
     ahead, back = net.emit[:, :hidden], net.emit[:, hidden:]
-    for t, h in enumerate(lstm(x, net.gates[0], net.recur[0])):
+    for t, h in enumerate(states(x, net.gates[0], net.recur[0])):
         np.matmul(ahead, h, out=out[t])
-    for t, h in enumerate(lstm(x[::-1], net.gates[1], net.recur[1])):
+    for t, h in enumerate(states(x[::-1], net.gates[1], net.recur[1])):
         out[-1 - t] += back @ h
     out += net.bias[:, None]
     return out
@@ -236,11 +270,14 @@ def viterbi(scores: np.ndarray, trans: np.ndarray) -> np.ndarray:
     if not len(live):
         return out
     part = scores[:, :, live]
-    best, back = part[0], np.empty((steps, LABELS, len(live)), np.uint8)
+    best, back = part[0], np.zeros((steps, LABELS, len(live)), np.uint8)
     for t in range(1, steps):
-        ways = best[:, None, :] + trans[:, :, None]
-        back[t] = ways.argmax(0)
-        best = ways.max(0) + part[t]
+        top = best[0] + trans[0][:, None]
+        for label in range(1, LABELS):  # ties stay with the smaller label
+            way = best[label] + trans[label][:, None]
+            np.copyto(back[t], label, where=way > top)
+            np.maximum(top, way, out=top)
+        best = top + part[t]
     at, columns = best.argmax(0), np.arange(len(live))
     for t in range(steps - 1, -1, -1):
         out[t, live] = at
