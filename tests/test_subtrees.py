@@ -78,3 +78,40 @@ def test_carried_rows_come_in_pieces(spark, monkeypatch):
     assert len(sizes) > 4 and max(size for _, size, _ in sizes) <= 1 << 10 and sum(n for _, _, n in sizes) == ready.n
     assert counting.count_candidates(spark, made, np.arange(len(items))[:, None], "popcount").tolist() == counting.count_candidates(spark, store, items, "popcount").tolist()
     assert rows(miners.mine_prefix_tree(db, min_count=100, carry="tranlist", segment_bits=1024)) == want(transactions, 100)
+
+
+def test_large_carried_levels_are_not_stored(spark, monkeypatch):
+    """Their rows are made where they are read, from those before: what is kept stays bounded while the itemsets stay whole."""
+    from itemsmith.operators import counting, layout
+
+    kept, persist = [], layout.BitmapStore.persist
+    monkeypatch.setattr(layout.BitmapStore, "persist", lambda store: kept.append(store.rows * store.n // 8) or persist(store))
+    transactions = {t: "".join(random.Random(t).sample("ABCDEFGH", 6)) for t in range(700)}
+    db = database(spark, transactions)
+    for most, stored in ((0, 1), (40 * 87, 3), (60 * 87, 4)):  # the store alone; pairs, 56 triples that are not kept, some of the sets of four; all
+        monkeypatch.setattr(counting, "KEPT_BYTES", most, raising=False)
+        kept.clear()
+        assert rows(miners.mine_prefix_tree(db, min_count=170, carry="tranlist", segment_bits=256)) == want(transactions, 170)
+        assert len(kept) == stored and all(size <= most for size in kept[1:]), (most, kept)
+
+
+def test_made_rows_are_those_of_the_items():
+    """Through several levels, whole and by blocks, with parents in any order."""
+    from itemsmith.operators import kernels
+
+    draw = np.random.default_rng(3)
+    matrix = draw.integers(0, 1 << 63, (9, 6), dtype=np.uint64)
+    first = draw.integers(0, 9, (40, 2))
+    second, third = draw.integers(0, 40, (30, 2)), draw.integers(0, 30, (50, 2))
+    level = matrix
+    for parents in (first, second, third):
+        level = level[parents[:, 0]] & level[parents[:, 1]]
+    assert (kernels.made_rows(matrix, [first, second, third], np.arange(50)) == level).all()
+    asked = draw.integers(0, 50, (200, 2))
+    found = np.bitwise_count(level[asked[:, 0]] & level[asked[:, 1]]).sum(1)
+    for block in (1, 64, 1 << 22):
+        kernels_block, kernels.BLOCK_WORDS = kernels.BLOCK_WORDS, block
+        try:
+            assert (kernels.count_made(matrix, [first, second, third], asked, kernels.counter("popcount")) == found).all()
+        finally:
+            kernels.BLOCK_WORDS = kernels_block
