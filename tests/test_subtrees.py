@@ -95,7 +95,7 @@ def test_large_carried_levels_are_not_stored(spark, monkeypatch):
         assert len(kept) == stored and all(size <= most for size in kept[1:]), (most, kept)
 
 
-def test_made_rows_are_those_of_the_items():
+def test_made_rows_are_those_of_the_items(monkeypatch):
     """Through several levels, whole and by blocks, with parents in any order."""
     from itemsmith.operators import kernels
 
@@ -110,8 +110,5 @@ def test_made_rows_are_those_of_the_items():
     asked = draw.integers(0, 50, (200, 2))
     found = np.bitwise_count(level[asked[:, 0]] & level[asked[:, 1]]).sum(1)
     for block in (1, 64, 1 << 22):
-        kernels_block, kernels.BLOCK_WORDS = kernels.BLOCK_WORDS, block
-        try:
-            assert (kernels.count_made(matrix, [first, second, third], asked, kernels.counter("popcount")) == found).all()
-        finally:
-            kernels.BLOCK_WORDS = kernels_block
+        monkeypatch.setattr(kernels, "BLOCK_WORDS", block)
+        assert (kernels.count_made(matrix, [first, second, third], asked, kernels.counter("popcount")) == found).all()
